@@ -18,12 +18,42 @@ def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sizes(_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import warc
+
+    return warc.archive_pages(_table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import packing
+
+    return packing.pack_documents(_table(spark, sf_dir, "documents"))
+
+
+def op5_ogg_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import ogg
+
+    return ogg.media_features(ogg.to_media(_table(spark, sf_dir, "documents")))
+
+
 def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import licenses
 
     return licenses.scan(_table(spark, sf_dir, "documents"))
 
 
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import langid
+
+    return langid.identify(_table(spark, sf_dir, "documents"))
+
+
+def op9_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import ngram_join
+
+    return ngram_join.near_duplicates(_table(spark, sf_dir, "documents"))
+
+
 def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import exact_dedup
 
@@ -91,8 +121,26 @@ k AS (SELECT doc_id, norm, first_value(doc_id) OVER (PARTITION BY norm ORDER BY
 SELECT doc_id, keep_id, group_size::BIGINT AS group_size, doc_id = keep_id AS kept, sha256(norm) AS text_sha256 FROM k
 """
 
-QUERIES = {"op1_mixing": op1_mixing, "op6_license_scan": op6_license_scan, "op10_exact_dedup": op10_exact_dedup}
+OP3_SQL = """
+WITH p AS (SELECT page_id, strlen(coalesce(html, ''))::BIGINT AS payload_bytes, sha1(coalesce(html, '')) AS payload_digest FROM pages),
+g AS (SELECT *, CASE WHEN payload_bytes >= 1000 THEN max(page_id) OVER (PARTITION BY payload_digest, payload_bytes) END AS lead_id FROM p)
+SELECT page_id, payload_bytes, payload_digest,
+       CASE WHEN lead_id IS NOT NULL AND lead_id <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN lead_id <> page_id THEN lead_id END::BIGINT AS refers_to
+FROM g
+"""
+
+QUERIES = {
+    "op1_mixing": op1_mixing,
+    "op3_warc": op3_warc,
+    "op4_packing": op4_packing,
+    "op5_ogg_media": op5_ogg_media,
+    "op6_license_scan": op6_license_scan,
+    "op7_language_id": op7_language_id,
+    "op9_ngram_join": op9_ngram_join,
+    "op10_exact_dedup": op10_exact_dedup,
+}
 
 
 def oracles() -> dict[str, str]:
-    return {"op1_mixing": _op1_sql(), "op6_license_scan": _op6_sql(), "op10_exact_dedup": OP10_SQL}
+    return {"op1_mixing": _op1_sql(), "op3_warc": OP3_SQL, "op6_license_scan": _op6_sql(), "op10_exact_dedup": OP10_SQL}
