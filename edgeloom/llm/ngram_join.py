@@ -206,8 +206,9 @@ def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARI
     sized = pairs.join(size.select(F.col("rep").alias("a"), F.col("size").alias("na"), F.col("copies").alias("ca")), "a").join(size.select(F.col("rep").alias("b"), F.col("size").alias("nb"), F.col("copies").alias("cb")), "b")
     sized = materialize(sized.filter(F.least("na", "nb") >= F.lit(threshold) * F.greatest("na", "nb") - 1e-9), "join-pairs")
 
-    wanted = sized.select(F.col("a").alias("doc_id")).union(sized.select("b")).union(groups.select("node")).distinct()
-    sets = materialize(gram_sets(docs.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), n), "join-sets")
+    wanted = materialize(sized.select(F.col("a").alias("doc_id")).union(sized.select("b")).union(groups.select("node")).distinct(), "join-wanted")
+    # texts are only shuffled where the wanted ids are too many to send to their scan
+    sets = materialize(gram_sets(docs.join(broadcast_if_small(wanted), "doc_id", "left_semi").dropDuplicates(["doc_id"]), n), "join-sets")
     with_sets = sized.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("sa")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("sb")), "b")
     common = F.size(F.array_intersect("sa", "sb"))
     links = materialize(with_sets.filter(common >= F.lit(threshold) * (F.col("na") + F.col("nb") - common) - 1e-9).select("a", "b", "ca", "cb"), "join-links")
