@@ -8,7 +8,8 @@ A byte goes if it is covered by a string of ``span`` bytes that also starts anyw
 2. Segments with equal bytes are pre-aggregated by digest.  A segment that occurs several times is repeated
    as a whole; one representative stands for it below.
 3. Anchor hashes with several different segments are dealt to shards by hash.  A shard's segments are
-   streamed to a file, separated, and its suffix and common-prefix arrays are built by
+   streamed to a file, thinned to starts that can be repeated, separated, and their suffix and common-prefix
+   arrays are built by
    :mod:`edgeloom.llm.induced_sort`, whose queues are on disk, so a shard may be far larger than memory.  A
    start whose neighbour in suffix order shares ``span`` bytes is repeated.
 4. Repeated starts go back to their documents; overlapping strings merge into removed runs.
@@ -91,8 +92,8 @@ def anchors(raw: np.ndarray, span: int = SPAN, gram: int = GRAM, stretch: int =
 
 
 def segments(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
-    """k1, k2, start, n (starts), anchor (hash), d1, d2 (digest of the segment's bytes)."""
-    schema = "k1 long, k2 long, start long, n long, anchor long, d1 long, d2 long"
+    """k1, k2, start, n (starts), off (of the anchor from start), anchor (hash), d1, d2 (digest of the segment's bytes)."""
+    schema = "k1 long, k2 long, start long, n long, off long, anchor long, d1 long, d2 long"
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -103,9 +104,9 @@ def segments(docs: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
                 data = text.encode()
                 if len(data) < span:
                     continue
-                start, n, _, hashes = anchors(np.frombuffer(data, np.uint8), span, gram)
+                start, n, at, hashes = anchors(np.frombuffer(data, np.uint8), span, gram)
                 digests = np.frombuffer(b"".join([blake2b(data[s : s + c + span - 1], digest_size=16).digest() for s, c in zip(start.tolist(), n.tolist())]), np.int64)
-                out.append(np.stack([np.full(len(start), k1), np.full(len(start), k2), start, n, hashes, digests[::2], digests[1::2]], 1))
+                out.append(np.stack([np.full(len(start), k1), np.full(len(start), k2), start, n, at - start, hashes, digests[::2], digests[1::2]], 1))
                 size += len(start)
                 if size > 100_000:
                     yield pd.DataFrame(np.concatenate(out), columns=[c.split()[0] for c in schema.split(", ")])
@@ -151,23 +152,88 @@ def _runs(x: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(x[cut].tolist(), np.diff(np.append(cut, len(x))).tolist()))
 
 
+class _Shard:
+    """Segments of one shard on disk, thinned to the starts that can be repeated.
+
+    A start ``l`` bytes before its anchor shares a core, fixed by ``l // step``, with every other start of that
+    class.  Segments of one anchor that have no core in common have no string in common, so only classes
+    whose core occurs in two segments are sorted.  Stretches of such starts that have equal bytes are repeated
+    as a whole and stand in the text once.
+    """
+
+    def __init__(self, folder: str, span: int, step: int = 25):
+        self.folder, self.span, self.step = folder, span, step
+        self.data = induced_sort.DiskArray(folder, "segments", np.uint8)
+        self.names: list[tuple[int, int, int]] = []
+        self.place: list[tuple[int, int, int]] = []  # begin, starts, anchor's offset
+        self.cores: list[int] = []
+        self.counts: list[int] = []
+
+    def add(self, anchor: int, d1: int, d2: int, off: int, data: bytes) -> None:
+        n = len(data) - self.span + 1
+        self.names.append((anchor, d1, d2))
+        self.place.append((self.data.size, n, off))
+        classes = range((off - n + 1) // self.step, off // self.step + 1)
+        for k in classes:
+            left = off - self.step * k
+            self.cores.append(hash((anchor, k, data[left : left + self.span - self.step + 1])))
+        self.counts.append(len(classes))
+        self.data.append(np.frombuffer(data, np.uint8))
+
+    def stretches(self) -> Iterator[tuple[int, int, int, bytes]]:
+        """(segment, first start, starts, bytes) of neighbouring classes whose cores occur elsewhere."""
+        _, inverse, seen = np.unique(np.array(self.cores, np.int64), return_inverse=True, return_counts=True)
+        shared, at, raw = seen[inverse] > 1, 0, self.data.map()
+        for i, ((begin, n, off), classes) in enumerate(zip(self.place, self.counts)):
+            mine = shared[at : at + classes]
+            at += classes
+            if not mine.any():
+                continue
+            lowest = (off - n + 1) // self.step
+            for first, many in _runs(np.flatnonzero(mine)):  # larger classes start further left
+                lo = max(0, off - self.step * (lowest + first + many) + 1)
+                hi = min(n, off - self.step * (lowest + first) + 1)
+                yield i, lo, hi - lo, raw[begin + lo : begin + hi + self.span - 1].tobytes()
+
+    def repeated(self, memory: int) -> Iterator[tuple[int, list[tuple[int, int]]]]:
+        """(segment, runs of repeated starts)."""
+        owners: dict[bytes, list[tuple[int, int, int]]] = {}
+        for i, lo, n, data in self.stretches():
+            owners.setdefault(blake2b(data, digest_size=16).digest(), []).append((i, lo, n))
+        kinds = list(owners.values())
+
+        def distinct() -> Iterator[tuple[int, bytes]]:
+            raw = self.data.map()
+            for k, same in enumerate(kinds):
+                i, lo, n = same[0]
+                begin = self.place[i][0] + lo
+                yield k, raw[begin : begin + n + self.span - 1].tobytes()
+
+        runs: dict[int, list[tuple[int, int]]] = {}
+        for same in kinds:
+            if len(same) > 1:
+                for i, lo, n in same:
+                    runs.setdefault(i, []).append((lo, n))
+        for k, inside in repeated_starts(distinct(), self.folder, self.span, memory):
+            if len(kinds[k]) == 1:
+                i, lo, _ = kinds[k][0]
+                runs.setdefault(i, []).extend((lo + a, n) for a, n in _runs(inside))
+        yield from runs.items()
+
+
 def _sorted_shards(pieces: DataFrame, shards: int, span: int, memory: int) -> DataFrame:
     """anchor, d1, d2, runs (offset and number of repeated starts) of segments that hold some."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         folder = tempfile.mkdtemp(prefix="edgeloom-")
         try:
-            names: list[tuple[int, int, int]] = []
-
-            def stream() -> Iterator[tuple[int, bytes]]:
-                for batch in batches:
-                    for a, d1, d2, data in zip(batch["anchor"], batch["d1"], batch["d2"], batch["data"]):
-                        names.append((int(a), int(d1), int(d2)))
-                        yield len(names) - 1, data
-
+            shard = _Shard(folder, span)
+            for batch in batches:
+                for row in zip(*(batch[c] for c in ("anchor", "d1", "d2", "off", "data"))):
+                    shard.add(*row)
             rows = []
-            for number, inside in repeated_starts(stream(), folder, span, memory):
-                rows.append((*names[number], [{"at": a, "n": n} for a, n in _runs(inside)]))
+            for i, runs in shard.repeated(memory) if shard.names else ():
+                rows.append((*shard.names[i], [{"at": a, "n": n} for a, n in runs]))
                 if len(rows) == 5000:
                     yield pd.DataFrame(rows, columns=["anchor", "d1", "d2", "runs"])
                     rows = []
@@ -179,16 +245,16 @@ def _sorted_shards(pieces: DataFrame, shards: int, span: int, memory: int) -> Da
     return pieces.repartition(shards, "anchor").mapInPandas(run, "anchor long, d1 long, d2 long, runs array<struct<at: long, n: long>>")
 
 
-def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, shard_bytes: int = 8 << 20, memory: int = 1 << 21) -> DataFrame:
+def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, shard_bytes: int = 4 << 20, memory: int = 1 << 21) -> DataFrame:
     """k1, k2, spans (start and end of removed strings, unmerged) of documents that lose bytes."""
     found = materialize(segments(docs, span, gram), "repeat-segments")
-    distinct = found.groupBy("anchor", "d1", "d2").agg(F.count(F.lit(1)).alias("copies"), F.min(F.struct("k1", "k2", "start", "n")).alias("one"))
+    distinct = found.groupBy("anchor", "d1", "d2").agg(F.count(F.lit(1)).alias("copies"), *[F.first(c).alias(c) for c in ("k1", "k2", "start", "n", "off")])
     distinct = materialize(distinct, "repeat-distinct")
     several = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).filter("kinds > 1").select("anchor")
-    compare = materialize(distinct.join(several, "anchor", "left_semi").select("anchor", "d1", "d2", "one.*"), "repeat-compare")
+    compare = materialize(distinct.join(several, "anchor", "left_semi").select("anchor", "d1", "d2", "k1", "k2", "start", "n", "off"), "repeat-compare")
     load = compare.agg(F.sum(F.col("n") + span).alias("bytes")).first().bytes or 0
 
-    lists = compare.groupBy("k1", "k2").agg(F.collect_list(F.struct("start", "n", "anchor", "d1", "d2")).alias("cuts"))
+    lists = compare.groupBy("k1", "k2").agg(F.collect_list(F.struct("start", "n", "off", "anchor", "d1", "d2")).alias("cuts"))
     keyed = docs.select(*document_key(), "text")
     texts = keyed.join(broadcast_if_small(materialize(lists.select("k1", "k2"), "repeat-wanted")), ["k1", "k2"], "left_semi").dropDuplicates(["k1", "k2"])
 
@@ -198,18 +264,18 @@ def repeated_spans(docs: DataFrame, span: int = SPAN, gram: int = GRAM, shard_by
             for text, cuts in zip(batch["text"], batch["cuts"]):
                 data = text.encode()
                 for c in cuts:
-                    rows.append((c["anchor"], c["d1"], c["d2"], data[c["start"] : c["start"] + c["n"] + span - 1]))
+                    rows.append((c["anchor"], c["d1"], c["d2"], c["off"], data[c["start"] : c["start"] + c["n"] + span - 1]))
                     size += c["n"] + span
                 if size > 4 << 20:
-                    yield pd.DataFrame(rows, columns=["anchor", "d1", "d2", "data"])
+                    yield pd.DataFrame(rows, columns=["anchor", "d1", "d2", "off", "data"])
                     rows, size = [], 0
             if rows:
-                yield pd.DataFrame(rows, columns=["anchor", "d1", "d2", "data"])
+                yield pd.DataFrame(rows, columns=["anchor", "d1", "d2", "off", "data"])
 
-    pieces = texts.join(lists, ["k1", "k2"]).select("text", "cuts").mapInPandas(cut, "anchor long, d1 long, d2 long, data binary")
+    pieces = texts.join(lists, ["k1", "k2"]).select("text", "cuts").mapInPandas(cut, "anchor long, d1 long, d2 long, off long, data binary")
     shards = max(1, -(-load // shard_bytes))
     by_sort = _sorted_shards(pieces, shards, span, memory)
-    whole = distinct.filter("copies > 1").select("anchor", "d1", "d2", F.array(F.struct(F.lit(0).cast("long").alias("at"), F.col("one.n").alias("n"))).alias("runs"))
+    whole = distinct.filter("copies > 1").select("anchor", "d1", "d2", F.array(F.struct(F.lit(0).cast("long").alias("at"), F.col("n").alias("n"))).alias("runs"))
     partly = by_sort.join(distinct.filter("copies > 1").select("anchor", "d1", "d2"), ["anchor", "d1", "d2"], "left_anti")
     runs = materialize(whole.unionByName(partly), "repeat-runs")
     spans = found.join(runs, ["anchor", "d1", "d2"]).select("k1", "k2", F.explode("runs").alias("r"), "start")
