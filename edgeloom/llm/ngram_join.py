@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import broadcast_if_small, materialize
+from ..storage import broadcast_if_small, discard, materialize
 from .components import connected_components
 
 WORDS = 5
@@ -186,7 +186,7 @@ def _products(left: pd.Series, right: pd.Series, vocabulary: np.ndarray, width:
     return out
 
 
-def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 64) -> DataFrame:
+def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 256) -> DataFrame:
     """One row per document: doc_id, class_id (smallest id of its component of links), n_links (documents linked to it)."""
     bands, rows = choose_bands(threshold, recall, most_hashes)
     signed = materialize(signatures(docs, n, bands, rows), "join-signatures")
@@ -213,6 +213,7 @@ def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARI
     common = F.size(F.array_intersect("sa", "sb"))
     links = materialize(with_sets.filter(common >= F.lit(threshold) * (F.col("na") + F.col("nb") - common) - 1e-9).select("a", "b", "ca", "cb"), "join-links")
 
+    # a task holds 2 * block sets; every set is sent once for each block of its supergroup
     members = groups.join(size, groups["node"] == size["rep"]).select("root", "rep", "size", "copies")
     blocks = F.broadcast(members.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))) if groups.limit(100_001).count() <= 100_000 else members.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
     mine = F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")
@@ -227,6 +228,7 @@ def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARI
         return _block_pair(rows, threshold)
 
     dense = materialize(dealt.groupBy("root", "i", "j").applyInPandas(compare, "a long, b long, links long"), "join-dense")
+    discard(rows_, shared, sized, wanted, sets, groups)
     edges = links.select("a", "b").union(dense.filter("b is not null").select("a", "b"))
     classes = materialize(connected_components(edges, "join-classes"), "join-classes")
     counted = links.select(F.col("a").alias("rep"), F.col("cb").alias("links")).union(links.select("b", "ca")).union(dense.filter("b is null").select("a", "links")).groupBy("rep").agg(F.sum("links").alias("links"))
