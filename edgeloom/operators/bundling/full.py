@@ -61,10 +61,10 @@ def plan_schedule(schedule: str, m: int, iters: int, step: float, cycles: int) -
     return out
 
 
-def bundle_full(edges: DataFrame, delta: float = 0.6, m: int = 8, iters: int = 10, step: float = 0.04, stiffness: float = 0.1, eps: float = EPS, schedule: str = "fixed", cycles: int = 3, weighted: bool = False, block: bool = True, cut_every: int = 4) -> DataFrame:
+def bundle_full(edges: DataFrame, delta: float = 0.6, m: int = 8, iters: int = 10, step: float = 0.04, stiffness: float = 0.1, eps: float = EPS, schedule: str = "fixed", cycles: int = 3, weighted: bool = False, block: bool = True, cut_every: int = 1) -> DataFrame:
     """Curves of all edges, each pulled by every compatible edge.  edges: id, x1..y2 [, w].  Returns id, pts.
 
-    Pairs are found once and written; lineage is cut every few iterations.
+    Pairs are found once and written.  An iteration reads its curves three times, so lineage is cut after each.
     """
     flat = oriented(edges)
     one_way = compatible_pairs(flat.select("id", *ENDS), delta, block)
@@ -93,7 +93,7 @@ def bundle_naive(new: DataFrame, seen: DataFrame, delta: float = 0.6, m: int = 8
     inside = compatible_pairs(a, delta, block).select("a", "b")
     across = compatible_pairs(a, delta, block, others=b).select("a", "b")
     partners = materialize(inside.unionByName(inside.select(F.col("b").alias("a"), F.col("a").alias("b"))).unionByName(across), "naive-pairs")
-    return _iterate(straight(new, m), partners, [(m, iters, step)], stiffness, eps, False, 4, straight(seen, m)).select("id", "pts")
+    return _iterate(straight(new, m), partners, [(m, iters, step)], stiffness, eps, False, 1, straight(seen, m)).select("id", "pts")
 
 
 def bundle_cumulative(batches: list[DataFrame], upto: int, **options) -> DataFrame:

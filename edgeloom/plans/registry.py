@@ -1,5 +1,12 @@
-QUERIES = {}
+"""What the driver sees: named queries and the SQL that checks them."""
 
+from __future__ import annotations
 
-def oracles():
-    return {}
+from .oracles import ORACLES
+from .queries import QUERIES, flagship
+
+__all__ = ["QUERIES", "flagship", "oracles"]
+
+
+def oracles() -> dict[str, str]:
+    return {k: v for k, v in ORACLES.items() if k in QUERIES}

@@ -20,9 +20,9 @@ def morton(x: F.Column, y: F.Column, bits: int = 12, lo: tuple[float, float] = (
     return out
 
 
-def write_network(edges: DataFrame, path: str, mode: str = "overwrite") -> None:
-    """Partition by day of the slicing attribute; files are sorted by space inside, so box filters prune row groups."""
-    keyed = edges.withColumn("slice_day", F.to_date("t")).withColumn("_z", morton(F.col("x1"), F.col("y1")))
+def write_network(edges: DataFrame, path: str, mode: str = "overwrite", unit: str = "day") -> None:
+    """Partition by day (or another unit) of the slicing attribute; files are sorted by space inside, so box filters prune row groups."""
+    keyed = edges.withColumn("slice_day", F.to_date(F.date_trunc(unit, "t"))).withColumn("_z", morton(F.col("x1"), F.col("y1")))
     keyed.repartitionByRange("slice_day", "_z").sortWithinPartitions("slice_day", "_z").drop("_z").write.mode(mode).partitionBy("slice_day").parquet(path)
 
 
