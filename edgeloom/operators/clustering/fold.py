@@ -88,6 +88,38 @@ class Fold:
         return a, b, how
 
 
+    def load(self, clusters: pd.DataFrame, links: pd.DataFrame) -> None:
+        """Continue from a state."""
+        for c, sx, sy, n in zip(clusters["a"].tolist(), clusters["sx"].tolist(), clusters["sy"].tolist(), clusters["n"].tolist()):
+            self.sums[c], self.at[c] = [sx, sy, n], (sx / n, sy / n)
+            self.grid[self._cell(sx / n, sy / n)].add(c)
+        for a, b in zip(links["a"].tolist(), links["b"].tolist()):
+            self.links[a, b] += 1
+
+
+def fold_batch(batch: DataFrame, clusters: DataFrame, super_edges: DataFrame, levels: DataFrame, rule: str = "edge_aware") -> DataFrame:
+    """Assignments of a batch by the exact fold, continuing from the state: one job, one group per level.
+
+    For batches of the sizes that progressive slices have; :mod:`.bulk` is the way for larger ones.
+    """
+    order = ["t", "edge_id"] if "t" in batch.columns else ["edge_id"]
+    ranked = batch.select("edge_id", "x1", "y1", "x2", "y2", *[c for c in order if c != "edge_id"]).crossJoin(F.broadcast(levels))
+    none = F.lit(None).cast("long")
+    held = clusters.select("level", F.col("cluster_id").alias("a"), none.alias("b"), "sx", "sy", "n").unionByName(super_edges.select("level", F.col("c_lo").alias("a"), F.col("c_hi").alias("b"), F.lit(0.0).alias("sx"), F.lit(0.0).alias("sy"), F.lit(0).cast("long").alias("n")))
+
+    def run(rows: pd.DataFrame, kept: pd.DataFrame) -> pd.DataFrame:
+        if rows.empty:
+            return pd.DataFrame({"level": [], "edge_id": [], "c_l": [], "c_r": [], "how": []})
+        rows = rows.sort_values(order)
+        fold = Fold(float(rows["rho"].iloc[0]), rule)
+        links = kept["b"].notna()
+        fold.load(kept[~links], kept[links].astype({"b": "int64"}))
+        out = [(int(r.level), int(r.edge_id), *fold.add(int(r.edge_id), r.x1, r.y1, r.x2, r.y2)) for r in rows.itertuples(index=False)]
+        return pd.DataFrame(out, columns=["level", "edge_id", "c_l", "c_r", "how"])
+
+    return ranked.groupBy("level").cogroup(held.groupBy("level")).applyInPandas(run, SCHEMA)
+
+
 def fold_edges(edges: DataFrame, levels: DataFrame, rule: str = "edge_aware", freeze: bool = False) -> DataFrame:
     """Assignments of the fold over all edges in (t, edge_id) order (edge_id order where there is no t)."""
     order = ["t", "edge_id"] if "t" in edges.columns else ["edge_id"]

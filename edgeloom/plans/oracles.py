@@ -279,6 +279,7 @@ SELECT batch_no, lo, hi, edges FROM st WHERE batch_no > 0""",
     "tree_bundle_arrow": _tree_bundle(4, 5, 0.04, True),
     "tree_bundle_5_unclamped": _tree_bundle(4, 5, 0.01, False),
     "tree_insert": f"WITH {TREE_EDGES}, u AS (SELECT level FROM e1 UNION ALL SELECT level FROM e2) SELECT level, count(*)::BIGINT AS leaves, 0::BIGINT AS weight_error, count(*)::BIGINT AS w FROM u GROUP BY level",
+    "tree_insert_fold": f"WITH {TREE_EDGES}, u AS (SELECT level FROM e1 UNION ALL SELECT level FROM e2) SELECT level, count(*)::BIGINT AS leaves, 0::BIGINT AS weight_error, count(*)::BIGINT AS w FROM u GROUP BY level",
     "tree_delete": f"WITH {TREE_EDGES} SELECT level, {ROOT} FROM e1 GROUP BY level",
     "tree_move": f"WITH {TREE_EDGES}, m AS (SELECT level, x1 + 0.5 AS x1, y1, x2, y2 FROM e1), e AS (SELECT *, x1 > x2 OR (x1 = x2 AND y1 > y2) AS f FROM m) SELECT level, {ROOT} FROM e GROUP BY level",
     "tree_bundle": f"WITH {TREE_EDGES}, u AS (SELECT level FROM e1 UNION ALL SELECT level FROM e2) SELECT count(*) AS curves, (count(*) * 9)::BIGINT AS points FROM u",

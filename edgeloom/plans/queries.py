@@ -464,6 +464,19 @@ def tree_move(spark, sf_dir):
     return t.filter("kind = 'root'").select("level", "w", *[F.round(c, 3).alias(c) for c in tree.SUMS[:4]])
 
 
+@query
+def tree_insert_fold(spark, sf_dir):
+    a, b = _two_batches(spark, sf_dir)
+    t = tree.insert_edges(tree.build_fold(a, DELTA), b, DELTA, mode="fold")
+    return tree.tree_stats(t, DELTA).select("level", "leaves", "weight_error").join(t.filter("kind = 'root'").select("level", "w"), "level")
+
+
+@query
+def tree_build_fold(spark, sf_dir):
+    t = tree.build_fold(_few(spark, sf_dir), DELTA)
+    return t.groupBy("level", "kind", "depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("w").alias("w"))
+
+
 @query
 def tree_shape(spark, sf_dir):
     a, b = _two_batches(spark, sf_dir)
@@ -663,7 +676,12 @@ PAIR = {4: 4.0, 5: 2.0}
 
 @query
 def session_progressive(spark, sf_dir):
-    return _session(spark, sf_dir, Config(levels={5: 2.0}, iters=3, m=4), "3 years")
+    return _session(spark, sf_dir, Config(iters=3, m=4), "1 year")
+
+
+@query
+def session_bulk(spark, sf_dir):
+    return _session(spark, sf_dir, Config(levels={5: 2.0}, engine="bulk", iters=3, m=4), "4 years")
 
 
 @query
@@ -685,7 +703,7 @@ def session_relaxed(spark, sf_dir):
 
 @query
 def session_exact(spark, sf_dir):
-    return _session(spark, sf_dir, Config(levels=PAIR, exact=True, bundler="none", m=2), "4 years")
+    return _session(spark, sf_dir, Config(levels=PAIR, engine="fold", bundler="none", m=2), "4 years")
 
 
 @query

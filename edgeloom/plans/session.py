@@ -19,7 +19,11 @@ from ..storage import materialize
 
 @dataclass(frozen=True)
 class Config:
-    """clusterer: nearest or edge_aware; bundler: full, tree or none.  The baseline is nearest + full, the proposal edge_aware + tree."""
+    """clusterer: nearest or edge_aware; bundler: full, tree or none.  The baseline is nearest + full, the proposal edge_aware + tree.
+
+    engine: "bulk" (joins and aggregations, for any size), "fold" (the exact sequential rules, one task a level), or
+    "auto": fold while batch and state together have at most ``fold_rows`` rows over all levels.
+    """
 
     clusterer: str = "edge_aware"
     bundler: str = "tree"
@@ -27,7 +31,8 @@ class Config:
     delta: float = 0.6
     match: str = "cell_pair"
     rounds: int = 1
-    exact: bool = False
+    engine: str = "auto"
+    fold_rows: int = 60_000
     update: str = "eager"
     render: str = "layers"
     m: int = 8
@@ -56,7 +61,7 @@ class ProgressiveSession:
         self.drawn: DataFrame | None = None
         self.batch_no = 0
         self.stopped = False
-        self.seen: DataFrame | None = None
+        self.state_rows = 0  # raw edges so far: a bound of clusters and super edges
 
     def stop(self) -> None:
         """No further batch; all results so far stay valid."""
@@ -69,17 +74,15 @@ class ProgressiveSession:
         t0 = clock()
         batch = materialize(batch, "session-batch")
         rows = batch.count()
+        self.state_rows += rows
         t1 = clock()
         before = self.clusters
-        if cfg.exact:
-            self.seen = batch if self.seen is None else materialize(self.seen.unionByName(batch), "session-seen")
-            mine = materialize(fold.fold_edges(self.seen, self.levels, cfg.clusterer), "session-fold")
-            empty_c, empty_s = common.empty_state(self.spark)
-            self.clusters = materialize(state.apply_cluster_deltas(empty_c, state.cluster_deltas(mine, self.seen)), "session-clusters")
-            folded = state.fold_super_edges(mine, self.batch_no)
-            old = self.super_edges.select("level", "c_lo", "c_hi", F.col("batch_no").alias("born"))
-            folded = folded.join(old, ["level", "c_lo", "c_hi"], "left").withColumn("batch_no", F.coalesce("born", "batch_no")).select(*self.super_edges.columns)
-            self.super_edges = materialize(folded, "session-super-edges")
+        fold_now = cfg.engine == "fold" or (cfg.engine == "auto" and self.state_rows * len(cfg.levels) <= cfg.fold_rows)
+        if fold_now:
+            mine = materialize(fold.fold_batch(batch, self.clusters, self.super_edges, self.levels, cfg.clusterer), "session-assigned")
+            self.clusters = materialize(state.apply_cluster_deltas(self.clusters, state.cluster_deltas(mine, batch)), "session-clusters")
+            links = state.fold_super_edges(mine, self.batch_no).select(*self.super_edges.columns)
+            self.super_edges = materialize(state.apply_super_edge_deltas(self.super_edges, links), "session-super-edges")
         else:
             _, self.clusters, self.super_edges = bulk.cluster_batch(batch, self.clusters, self.super_edges, self.levels, cfg.clusterer, cfg.match, self.batch_no, rounds=cfg.rounds)
         t2 = clock()
@@ -94,7 +97,11 @@ class ProgressiveSession:
         changed = materialize(new.unionByName(again), "session-changed")
         edges = changed.select("level", "id", "x1", "y1", "x2", "y2")
         if cfg.bundler == "tree":
-            self.tree = tree.build_tree(edges, cfg.delta) if self.drawn is None else tree.insert_edges(tree.delete_edges(self.tree, affected.select("level", "id")), edges, cfg.delta)
+            if self.drawn is None:
+                self.tree = tree.build_fold(edges, cfg.delta) if fold_now else tree.build_tree(edges, cfg.delta)
+            else:
+                kept_tree = tree.delete_edges(self.tree, affected.select("level", "id"))
+                self.tree = tree.insert_edges(kept_tree, edges, cfg.delta, mode="fold" if fold_now else "bulk")
             curves = incremental.bundle_incremental(self.tree, edges.select("level", "id"), m=cfg.m, iters=cfg.iters, step=cfg.step).select("level", "id", "pts")
         elif cfg.bundler == "full":
             parts = [full.bundle_full(now.filter(F.col("level") == z), cfg.delta, cfg.m, cfg.iters, cfg.step).withColumn("level", F.lit(z)) for z in sorted(cfg.levels)]
