@@ -12,15 +12,26 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ...functions.geometry import compat, dist2, least_length_ratio
+from ...functions.geometry import c_visibility, compat, dist2, least_length_ratio
 
 ENDS = ("x1", "y1", "x2", "y2")
+KEPT = (*ENDS, "dx", "dy", "len", "mx", "my")
 
 
 def _pair_value() -> F.Column:
     return compat(tuple(f"a_{c}" for c in ENDS), tuple(f"b_{c}" for c in ENDS))
 
 
+def _three_terms() -> F.Column:
+    """Angle, length and position terms of a pair from what block keys hold: cheap, and at least the whole value."""
+    c = F.col
+    angle = F.abs(c("a_dx") * c("b_dx") + c("a_dy") * c("b_dy")) / (c("a_len") * c("b_len"))
+    mean = (c("a_len") + c("b_len")) / 2
+    length = F.lit(2.0) / (mean / F.least("a_len", "b_len") + F.greatest("a_len", "b_len") / mean)
+    gx, gy = c("a_mx") - c("b_mx"), c("a_my") - c("b_my")
+    return angle * length * mean / (mean + F.sqrt(gx * gx + gy * gy))
+
+
 def _named(edges: DataFrame, p: str, by: tuple[str, ...]) -> DataFrame:
     return edges.select(*by, F.col("id").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in ENDS])
 
@@ -33,7 +44,7 @@ def block_keys(edges: DataFrame, delta: float) -> DataFrame:
     angle = F.pmod(F.atan2(F.col("y2") - F.col("y1"), F.col("x2") - F.col("x1")), F.lit(math.pi))
     return edges.filter(length > 0).select(
         "*", F.floor(F.ln(length) / F.lit(-math.log(ratio))).cast("int").alias("o"), F.least(F.floor(angle / F.lit(math.pi / bins)), F.lit(bins - 1)).cast("int").alias("g"),
-        ((F.col("x1") + F.col("x2")) / 2).alias("mx"), ((F.col("y1") + F.col("y2")) / 2).alias("my"),
+        (F.col("x2") - F.col("x1")).alias("dx"), (F.col("y2") - F.col("y1")).alias("dy"), length.alias("len"), ((F.col("x1") + F.col("x2")) / 2).alias("mx"), ((F.col("y1") + F.col("y2")) / 2).alias("my"),
     )
 
 
@@ -55,7 +66,7 @@ def compatible_pairs(edges: DataFrame, delta: float, block: bool = True, by: tup
     def wide(df: DataFrame, p: str) -> DataFrame:
         """Under its own octave only: one key."""
         size = F.lit(reach) * F.pow(F.lit(1 / ratio), F.col("o") + 1)
-        return df.select(*by, F.col("id").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in ENDS], F.col("o").alias("ko"), F.col("g").alias("kg"), F.floor(F.col("mx") / size).cast("long").alias("kx"), F.floor(F.col("my") / size).cast("long").alias("ky"))
+        return df.select(*by, F.col("id").alias(p), *[F.col(c).alias(f"{p}_{c}") for c in KEPT], F.col("o").alias("ko"), F.col("g").alias("kg"), F.floor(F.col("mx") / size).cast("long").alias("kx"), F.floor(F.col("my") / size).cast("long").alias("ky"))
 
     def narrow(df: DataFrame, p: str, octaves: tuple[int, ...]) -> DataFrame:
         """Under the octaves of edges as long or longer, with neighbouring bins and cells."""
@@ -64,17 +75,21 @@ def compatible_pairs(edges: DataFrame, delta: float, block: bool = True, by: tup
         size = F.lit(reach) * F.pow(F.lit(1 / ratio), F.col("ko") + 1)
         cell = lambda v: F.floor(F.col(v) / size).cast("long")
         df = df.withColumn("kx", F.explode(F.sequence(cell("mx") - 1, cell("mx") + 1))).withColumn("ky", F.explode(F.sequence(cell("my") - 1, cell("my") + 1)))
-        return df.select(*by, F.col("id").alias(p), F.col("o").alias("own"), *[F.col(c).alias(f"{p}_{c}") for c in ENDS], "ko", "kg", "kx", "ky")
+        return df.select(*by, F.col("id").alias(p), F.col("o").alias("own"), *[F.col(c).alias(f"{p}_{c}") for c in KEPT], "ko", "kg", "kx", "ky")
 
     keys = [*by, "ko", "kg", "kx", "ky"]
+    # keys are small and the pairs they make are many: a fixed dealing keeps adaptive execution from merging tasks
+    parts = int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = lambda df: df.repartition(parts, *keys)
     keyed = block_keys(edges, delta)
     if across:
         other = block_keys(others, delta)
-        same_or_longer = narrow(keyed, "a", (0, 1)).drop("own").join(wide(other, "b"), keys)
-        shorter = narrow(other, "b", (1,)).drop("own").join(wide(keyed, "a"), keys)
+        same_or_longer = dealt(narrow(keyed, "a", (0, 1)).drop("own")).join(dealt(wide(other, "b")), keys)
+        shorter = dealt(narrow(other, "b", (1,)).drop("own")).join(dealt(wide(keyed, "a")), keys)
         pairs = same_or_longer.unionByName(shorter)
     else:
-        pairs = narrow(keyed, "a", (0, 1)).join(wide(keyed, "b"), keys).filter("own < ko OR a < b").drop("own")
-    found = pairs.withColumn("ce", _pair_value()).filter(F.col("ce") >= delta)
+        pairs = dealt(narrow(keyed, "a", (0, 1))).join(dealt(wide(keyed, "b")), keys).filter("own < ko OR a < b").drop("own")
+    pairs = pairs.withColumn("_three", _three_terms()).filter(F.col("_three") >= delta)
+    found = pairs.withColumn("ce", F.col("_three") * c_visibility(tuple(f"a_{c}" for c in ENDS), tuple(f"b_{c}" for c in ENDS))).filter(F.col("ce") >= delta)
     lo, hi = (F.col("a"), F.col("b")) if across else (F.least("a", "b"), F.greatest("a", "b"))
     return found.select(*by, lo.alias("a"), hi.alias("b"), "ce")

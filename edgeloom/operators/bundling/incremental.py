@@ -60,9 +60,15 @@ def proxies(tree: DataFrame, refs: DataFrame | None = None) -> DataFrame:
     return leaves.join(up, ["level", "parent_id"])
 
 
-def bundle_incremental(tree: DataFrame, refs: DataFrame | None = None, **options) -> DataFrame:
-    """Curves (level, id, parent_id, pw, pts) of the given leaves, or of all; proxies in the tree stay straight."""
-    return with_curves(proxies(tree, refs), **options).select("level", "id", "parent_id", "pw", "pts")
+def bundle_incremental(tree: DataFrame, refs: DataFrame | None = None, native: bool = False, **options) -> DataFrame:
+    """Curves (level, id, parent_id, pw, pts) of the given leaves, or of all; proxies in the tree stay straight.
+
+    Array arithmetic on Arrow batches is the default: 7,500 curves of 9 points and 10 iterations took 0.5 s
+    against 7.7 s for the native lambdas, which are evaluated outside code generation.
+    """
+    rows = proxies(tree, refs).select("level", "id", "parent_id", "pw", *ENDS, *PROXY)
+    curved = with_curves(rows, **options) if native else curves_in_batches(rows, **options)
+    return curved.select("level", "id", "parent_id", "pw", "pts")
 
 
 def bundle_by_tree(tree: DataFrame, edges: DataFrame, delta: float = 0.6, first: bool = False, **options) -> tuple[DataFrame, DataFrame]:

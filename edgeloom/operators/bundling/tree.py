@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ...storage import materialize
+from ..clustering.common import by_level
 from .compat import ENDS, compatible_pairs
 from .full import oriented
 
@@ -261,7 +262,7 @@ def insert_fold(tree: DataFrame, edges: DataFrame, delta: float = 0.6) -> DataFr
         out = [(int(r.level), int(r.id), small.insert(int(r.id), np.array([r.x1, r.y1, r.x2, r.y2]), r.w)) for r in rows.sort_values("id").itertuples(index=False)]
         return pd.DataFrame(out, columns=["level", "id", "parent_id"])
 
-    return new.groupBy("level").cogroup(held.groupBy("level")).applyInPandas(run, "level int, id long, parent_id long")
+    return by_level(new).groupBy("level").cogroup(by_level(held).groupBy("level")).applyInPandas(run, "level int, id long, parent_id long")
 
 
 def build_fold(edges: DataFrame, delta: float = 0.6) -> DataFrame:
@@ -325,7 +326,7 @@ def build_fold(edges: DataFrame, delta: float = 0.6) -> DataFrame:
         frame["parent_id"] = pd.array([x[2] for x in out], dtype="Int64")  # never by way of floats
         return frame
 
-    return materialize(new.groupBy("level").applyInPandas(run, NODE), "tree")
+    return materialize(by_level(new).groupBy("level").applyInPandas(run, NODE), "tree")
 
 
 def insert_edges(tree: DataFrame, edges: DataFrame, delta: float = 0.6, descent: str = "best", mode: str = "bulk", block: bool = True) -> DataFrame:

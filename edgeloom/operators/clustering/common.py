@@ -31,6 +31,11 @@ def expand_levels(batch: DataFrame, levels: DataFrame) -> DataFrame:
     return batch.select("edge_id", "x1", "y1", "x2", "y2").crossJoin(F.broadcast(levels))
 
 
+def by_level(df: DataFrame, partitions: int = 16) -> DataFrame:
+    """Dealt by level into a fixed number of partitions, which adaptive execution doesn't merge: levels run side by side."""
+    return df.repartition(partitions, "level")
+
+
 def split_short(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(merged points of edges no longer than rho, longer edges); columns level, rho and the edge's."""
     short = dist2("x1", "y1", "x2", "y2") <= F.col("rho") * F.col("rho")

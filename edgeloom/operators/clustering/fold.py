@@ -11,6 +11,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import by_level
+
 SCHEMA = "level int, edge_id long, c_l long, c_r long, how string"
 
 
@@ -117,7 +119,7 @@ def fold_batch(batch: DataFrame, clusters: DataFrame, super_edges: DataFrame, le
         out = [(int(r.level), int(r.edge_id), *fold.add(int(r.edge_id), r.x1, r.y1, r.x2, r.y2)) for r in rows.itertuples(index=False)]
         return pd.DataFrame(out, columns=["level", "edge_id", "c_l", "c_r", "how"])
 
-    return ranked.groupBy("level").cogroup(held.groupBy("level")).applyInPandas(run, SCHEMA)
+    return by_level(ranked).groupBy("level").cogroup(by_level(held).groupBy("level")).applyInPandas(run, SCHEMA)
 
 
 def fold_edges(edges: DataFrame, levels: DataFrame, rule: str = "edge_aware", freeze: bool = False) -> DataFrame:
@@ -131,4 +133,4 @@ def fold_edges(edges: DataFrame, levels: DataFrame, rule: str = "edge_aware", fr
         out = [(int(r.level), int(r.edge_id), *fold.add(int(r.edge_id), r.x1, r.y1, r.x2, r.y2)) for r in rows.itertuples(index=False)]
         return pd.DataFrame(out, columns=["level", "edge_id", "c_l", "c_r", "how"])
 
-    return ranked.groupBy("level").applyInPandas(run, SCHEMA)
+    return by_level(ranked).groupBy("level").applyInPandas(run, SCHEMA)
