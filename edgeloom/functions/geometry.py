@@ -100,18 +100,20 @@ def c_position(p: Edge, q: Edge) -> Column:
     return mean / (mean + F.sqrt(dist2(*_middle(p), *_middle(q))))
 
 
-def _sight(p: Edge, q: Edge) -> Column:
-    """How much of p is seen when q's ends are projected on p's line."""
-    dx, dy = _c(p[2]) - _c(p[0]), _c(p[3]) - _c(p[1])
-    whole = dx * dx + dy * dy
-    t0 = ((_c(q[0]) - _c(p[0])) * dx + (_c(q[1]) - _c(p[1])) * dy) / whole
-    t1 = ((_c(q[2]) - _c(p[0])) * dx + (_c(q[3]) - _c(p[1])) * dy) / whole
-    # along the line everything is a multiple of p's length, so parameters suffice
-    return F.greatest(F.lit(0.0), 1 - 2 * F.abs(F.lit(0.5) - (t0 + t1) / 2) / F.abs(t0 - t1))
+def visibility_from_middles(ax: Num, ay: Num, bx: Num, by: Num, gx: Num, gy: Num) -> Column:
+    """Visibility of two edges by their vectors (a, b) and the gap g between their middles.
+
+    Projected on one edge's line, the other's middle is off by |g . a| and its extent is |a . b| (both in units of
+    |a| squared, which cancel), so the smaller of the two views is that with the larger offset.
+    """
+    gap = F.greatest(F.abs(_c(gx) * _c(ax) + _c(gy) * _c(ay)), F.abs(_c(gx) * _c(bx) + _c(gy) * _c(by)))
+    return F.greatest(F.lit(0.0), 1 - 2 * gap / F.abs(_c(ax) * _c(bx) + _c(ay) * _c(by)))
 
 
 def c_visibility(p: Edge, q: Edge) -> Column:
-    return F.least(_sight(p, q), _sight(q, p))
+    """The smaller share of one edge that is seen when the other's ends are projected on its line."""
+    (px, py), (qx, qy) = _middle(p), _middle(q)
+    return visibility_from_middles(_c(p[2]) - _c(p[0]), _c(p[3]) - _c(p[1]), _c(q[2]) - _c(q[0]), _c(q[3]) - _c(q[1]), px - qx, py - qy)
 
 
 def compat(p: Edge, q: Edge) -> Column:

@@ -12,24 +12,27 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ...functions.geometry import c_visibility, compat, dist2, least_length_ratio
+from ...functions.geometry import compat, dist2, least_length_ratio, visibility_from_middles
 
 ENDS = ("x1", "y1", "x2", "y2")
-KEPT = (*ENDS, "dx", "dy", "len", "mx", "my")
+KEPT = ("dx", "dy", "len", "mx", "my")
 
 
 def _pair_value() -> F.Column:
     return compat(tuple(f"a_{c}" for c in ENDS), tuple(f"b_{c}" for c in ENDS))
 
 
-def _three_terms() -> F.Column:
-    """Angle, length and position terms of a pair from what block keys hold: cheap, and at least the whole value."""
+def _keyed_value() -> F.Column:
+    """Compatibility of a pair from what block keys hold: short enough to stay in compiled code."""
     c = F.col
-    angle = F.abs(c("a_dx") * c("b_dx") + c("a_dy") * c("b_dy")) / (c("a_len") * c("b_len"))
+    dot = F.abs(c("a_dx") * c("b_dx") + c("a_dy") * c("b_dy"))
+    angle = dot / (c("a_len") * c("b_len"))
     mean = (c("a_len") + c("b_len")) / 2
     length = F.lit(2.0) / (mean / F.least("a_len", "b_len") + F.greatest("a_len", "b_len") / mean)
     gx, gy = c("a_mx") - c("b_mx"), c("a_my") - c("b_my")
-    return angle * length * mean / (mean + F.sqrt(gx * gx + gy * gy))
+    seen = visibility_from_middles("a_dx", "a_dy", "b_dx", "b_dy", gx, gy)
+    # perpendicular edges have no common view: the angle is 0, and so is the value
+    return F.when(angle < 1e-12, F.lit(0.0)).otherwise(angle * length * mean / (mean + F.sqrt(gx * gx + gy * gy)) * seen)
 
 
 def _named(edges: DataFrame, p: str, by: tuple[str, ...]) -> DataFrame:
@@ -89,7 +92,6 @@ def compatible_pairs(edges: DataFrame, delta: float, block: bool = True, by: tup
         pairs = same_or_longer.unionByName(shorter)
     else:
         pairs = dealt(narrow(keyed, "a", (0, 1))).join(dealt(wide(keyed, "b")), keys).filter("own < ko OR a < b").drop("own")
-    pairs = pairs.withColumn("_three", _three_terms()).filter(F.col("_three") >= delta)
-    found = pairs.withColumn("ce", F.col("_three") * c_visibility(tuple(f"a_{c}" for c in ENDS), tuple(f"b_{c}" for c in ENDS))).filter(F.col("ce") >= delta)
+    found = pairs.withColumn("ce", _keyed_value()).filter(F.col("ce") >= delta)
     lo, hi = (F.col("a"), F.col("b")) if across else (F.least("a", "b"), F.greatest("a", "b"))
     return found.select(*by, lo.alias("a"), hi.alias("b"), "ce")

@@ -61,7 +61,8 @@ def _few(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = integration.drawn_at_centres(super_edges, clusters)
     lo, hi = F.col("c_lo"), F.col("c_hi")
     cell = lambda c: F.pmod(F.floor(c / 1_000_000), F.lit(10_000)) * 10_000 + F.pmod(c, F.lit(10_000))
-    return d.select(F.lit(5).alias("level"), (cell(lo) * 100_000_000 + cell(hi)).cast("long").alias("id"), *ENDS)
+    # every reader joins these edges with themselves, so they are written once instead of clustered per side
+    return materialize(d.select(F.lit(5).alias("level"), (cell(lo) * 100_000_000 + cell(hi)).cast("long").alias("id"), *ENDS), "few-edges")
 
 
 # --- requests, slices, progressive order --------------------------------------------------------------

@@ -20,7 +20,7 @@ BROADCAST_ROWS = 100_000
 def shared_dir(spark: SparkSession) -> str:
     """The folder shared by driver and executors; a local one is set only where none is configured."""
     sc = spark.sparkContext
-    root = sc.getConf().get("spark.checkpoint.dir")
+    root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         root = sc.getCheckpointDir()
         if not root:
