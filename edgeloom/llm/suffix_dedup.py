@@ -225,7 +225,9 @@ def _sorted_shards(pieces: DataFrame, shards: int, span: int, memory: int) -> Da
     """anchor, d1, d2, runs (offset and number of repeated starts) of segments that hold some."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        folder = tempfile.mkdtemp(prefix="edgeloom-")
+        # queues are a task's own spill, rebuilt by its retry: they go where the executor spills
+        spill = os.environ.get("SPARK_LOCAL_DIRS", "").split(",")[0] or None
+        folder = tempfile.mkdtemp(prefix="edgeloom-", dir=spill)
         try:
             shard = _Shard(folder, span)
             for batch in batches:
