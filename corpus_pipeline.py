@@ -3,12 +3,14 @@
 Every stage works on all that its predecessor kept.  All but the last return the columns of ``documents``;
 the last returns the pieces of packed sequences.  :func:`run` writes each stage's result as Parquet in the
 shared folder and rereads it as the next one's input, so a lost executor never costs more than one stage.
+
+A document is a row: ids may be null or repeated, and every decision is made on the row's own text.  Rows with
+another id or text never go along with a rejected one; rows without an id are never near copies of others.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from edgeloom.llm import exact_dedup, langid, mixing, ngram_join, packing
 from edgeloom.storage import materialize
@@ -18,10 +20,7 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in a language that the identifier knows; those without text or without a letter go."""
-    rejected = langid.identify(docs).filter(F.col("lang_pred") == langid.UNKNOWN).select("doc_id").distinct()
-    rejected = materialize(rejected, "pipeline-rejected")
-    kept = docs.join(rejected, docs["doc_id"].eqNullSafe(rejected["doc_id"]), "left_anti")
-    return kept.select(*COLUMNS)
+    return langid.keep_known(docs.select(*COLUMNS))
 
 
 def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,7 +29,7 @@ def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group linked by 5-word shingles at a similarity of 0.8 or more."""
+    """One document of each group linked by 5-word shingles at a similarity of 0.8 or more; those without an id stay."""
     return ngram_join.keep_one(docs).select(*COLUMNS)
 
 

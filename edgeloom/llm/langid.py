@@ -23,6 +23,7 @@ from functools import lru_cache
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -165,6 +166,18 @@ def fit(docs: DataFrame, most_docs: int = 200, slice_chars: int = 2000, total_sy
     return tuple(out)
 
 
+def _predicted(parser: Parser, texts: list[str | None], block: int) -> Iterator[tuple[int, int, list[tuple[str, float]]]]:
+    """(from, to, predictions) of stretches of the texts; about 4 MB of text are parsed together."""
+    at = 0
+    while at < len(texts):
+        end, size = at, 0
+        while end < len(texts) and (end == at or size < 4 << 20):
+            size += len(texts[end]) if isinstance(texts[end], str) else 0
+            end += 1
+        yield at, end, parser.predict(texts[at:end], block)
+        at = end
+
+
 def identify(docs: DataFrame, model: tuple[tuple[str, str], ...] | None = None, block: int = 2048) -> DataFrame:
     """Per document: doc_id, held_out, lang_pred, score."""
     model = fit(docs) if model is None else model
@@ -173,15 +186,22 @@ def identify(docs: DataFrame, model: tuple[tuple[str, str], ...] | None = None,
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         parser = _parser(held.value)
         for batch in batches:
-            texts, at = list(batch["text"]), 0
-            while at < len(texts):  # about 4 MB of text are parsed together
-                end, size = at, 0
-                while end < len(texts) and (end == at or size < 4 << 20):
-                    size += len(texts[end]) if isinstance(texts[end], str) else 0
-                    end += 1
-                found = parser.predict(texts[at:end], block)
+            for at, end, found in _predicted(parser, list(batch["text"]), block):
                 part = batch.iloc[at:end]
                 yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64"), "held_out": part["held_out"], "lang_pred": [x[0] for x in found], "score": [x[1] for x in found]})
-                at = end
 
     return docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text").mapInPandas(run, "doc_id long, held_out boolean, lang_pred string, score double")
+
+
+def keep_known(docs: DataFrame, model: tuple[tuple[str, str], ...] | None = None, block: int = 2048) -> DataFrame:
+    """The rows in a known language, with the columns of ``docs``; each row is judged by its own text, whatever its id."""
+    model = fit(docs) if model is None else model
+    held = docs.sparkSession.sparkContext.broadcast(model)  # at most ``total_symbols`` characters
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parser = _parser(held.value)
+        for batch in batches:
+            known = [x[0] != UNKNOWN for _, _, found in _predicted(parser, batch.column("text").to_pylist(), block) for x in found]
+            yield batch.filter(pa.array(known, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -2,15 +2,15 @@
 
 A document's set holds the hashes of its runs of ``n`` consecutive words (lower-case runs of letters and
 digits); a document of fewer words has one element, all its words.  Documents with equal sets form a text
-class and only its representative (smallest id) goes on.  Rows per band and bands are chosen for a target
+class, which goes on as one node whatever its documents' ids.  Rows per band and bands are chosen for a target
 recall at the threshold.  Buckets of up to ``small`` representatives give their pairs, which are verified on
 the full sets by a native join.  Larger buckets are first merged into supergroups, and each supergroup is
 compared in block pairs: a task holds two blocks of sets and returns link counts and a spanning forest,
 never the pairs.  No bucket is capped, so every pair that shares a band is verified exactly once.
 
 Edge cases: null texts and texts without words have no set and no link (each its own class); repeated
-rows are members of their text class and count as links of each other; rows that share an id are one node;
-null ids get class null and no links; an empty table gives an empty result; further columns are ignored by
+rows are members of their text class and count as links of each other; rows that share an id but differ in
+text belong to the classes of their own texts; null ids get class null and no links; an empty table gives an empty result; further columns are ignored by
 :func:`near_duplicates` and kept by :func:`keep_one`.
 """
 
@@ -23,7 +23,7 @@ from hashlib import blake2b
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..storage import broadcast_if_small, discard, materialize
@@ -102,32 +102,38 @@ def _permutations(k: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def signatures(docs: DataFrame, n: int = WORDS, bands: int = 29, rows: int = 5) -> DataFrame:
-    """doc_id, set_key (digest of the set, null if empty), size, bands (one key each)."""
+    """doc_id, text_key (digest of the text), set_key (digest of the set, null if empty), size, bands (one key each)."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out = []
             for text in batch["text"]:
                 grams = shingle_set(text, n)
-                if len(grams):
-                    out.append((blake2b(grams.tobytes(), digest_size=16).hexdigest(), len(grams), signature(grams, bands, rows)))
-                else:
-                    out.append((None, 0, None))
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "set_key": [x[0] for x in out], "size": [x[1] for x in out], "bands": [x[2] for x in out]})
+                out.append((_set_key(grams), len(grams), signature(grams, bands, rows) if len(grams) else None))
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "text_key": batch["text_key"], "set_key": [x[0] for x in out], "size": [x[1] for x in out], "bands": [x[2] for x in out]})
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, set_key string, size long, bands array<long>")
+    return docs.select("doc_id", text_key().alias("text_key"), "text").mapInPandas(run, "doc_id long, text_key string, set_key string, size long, bands array<long>")
+
+
+def text_key() -> Column:
+    return F.sha2(F.col("text").cast("binary"), 256)
+
+
+def _set_key(grams: np.ndarray) -> str | None:
+    return blake2b(grams.tobytes(), digest_size=16).hexdigest() if len(grams) else None
 
 
 def gram_sets(docs: DataFrame, n: int = WORDS) -> DataFrame:
-    """doc_id, grams (the whole set)."""
+    """doc_id, set_key, grams (the whole set)."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for at in range(0, len(batch), 512):
                 part = batch.iloc[at : at + 512]
-                yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64"), "grams": [shingle_set(t, n).view(np.int64) for t in part["text"]]})
+                grams = [shingle_set(t, n) for t in part["text"]]
+                yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64"), "set_key": [_set_key(g) for g in grams], "grams": [g.view(np.int64) for g in grams]})
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, grams array<long>")
+    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, set_key string, grams array<long>")
 
 
 def _block_pair(rows: pd.DataFrame, threshold: float) -> pd.DataFrame:
@@ -188,12 +194,20 @@ def _products(left: pd.Series, right: pd.Series, vocabulary: np.ndarray, width:
 
 def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 256) -> DataFrame:
     """One row per document: doc_id, class_id (smallest id of its component of links), n_links (documents linked to it)."""
+    out = _classified(docs, n, threshold, recall, most_hashes, small, block)
+    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.when(F.col("doc_id").isNull(), 0).otherwise(F.coalesce("n_links", F.lit(0))).cast("long").alias("n_links"))
+
+
+def _classified(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 256) -> DataFrame:
+    """One row per document: doc_id, text_key, root (its component, null without set or id), class_id, n_links."""
     bands, rows = choose_bands(threshold, recall, most_hashes)
     signed = materialize(signatures(docs, n, bands, rows), "join-signatures")
     texts = signed.filter("set_key is not null and doc_id is not null").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("size").alias("size"))
+    # ids may be shared by different texts, so classes are numbered; the numbers are written once
+    texts = texts.select("set_key", F.col("rep").alias("least_id"), "copies", "size", F.monotonically_increasing_id().alias("rep"))
     texts = materialize(texts, "join-texts")
-    leaders = signed.join(texts.select(F.col("rep").alias("doc_id"), "set_key"), ["doc_id", "set_key"], "left_semi").dropDuplicates(["doc_id", "set_key"])
-    rows_ = materialize(leaders.select(F.col("doc_id").alias("rep"), F.explode("bands").alias("key")), "join-bands")
+    leaders = signed.join(texts.select(F.col("least_id").alias("doc_id"), "set_key", "rep"), ["doc_id", "set_key"]).dropDuplicates(["rep"])
+    rows_ = materialize(leaders.select("rep", F.explode("bands").alias("key")), "join-bands")
     buckets = rows_.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("rep").alias("first")).filter("n > 1")
     shared = materialize(rows_.join(buckets, "key"), "join-buckets")
 
@@ -206,10 +220,12 @@ def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARI
     sized = pairs.join(size.select(F.col("rep").alias("a"), F.col("size").alias("na"), F.col("copies").alias("ca")), "a").join(size.select(F.col("rep").alias("b"), F.col("size").alias("nb"), F.col("copies").alias("cb")), "b")
     sized = materialize(sized.filter(F.least("na", "nb") >= F.lit(threshold) * F.greatest("na", "nb") - 1e-9), "join-pairs")
 
-    wanted = materialize(sized.select(F.col("a").alias("doc_id")).union(sized.select("b")).union(groups.select("node")).distinct(), "join-wanted")
+    wanted = sized.select(F.col("a").alias("rep")).union(sized.select("b")).union(groups.select("node")).distinct()
+    wanted = materialize(texts.join(wanted, "rep", "left_semi").select(F.col("least_id").alias("doc_id"), "set_key", "rep"), "join-wanted")
     # texts are only shuffled where the wanted ids are too many to send to their scan
-    sets = materialize(gram_sets(docs.join(broadcast_if_small(wanted), "doc_id", "left_semi").dropDuplicates(["doc_id"]), n), "join-sets")
-    with_sets = sized.join(sets.select(F.col("doc_id").alias("a"), F.col("grams").alias("sa")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("grams").alias("sb")), "b")
+    found = gram_sets(docs.join(broadcast_if_small(wanted.select("doc_id")), "doc_id", "left_semi"), n)
+    sets = materialize(found.join(broadcast_if_small(wanted), ["doc_id", "set_key"]).select("rep", "grams").dropDuplicates(["rep"]), "join-sets")
+    with_sets = sized.join(sets.select(F.col("rep").alias("a"), F.col("grams").alias("sa")), "a").join(sets.select(F.col("rep").alias("b"), F.col("grams").alias("sb")), "b")
     common = F.size(F.array_intersect("sa", "sb"))
     links = materialize(with_sets.filter(common >= F.lit(threshold) * (F.col("na") + F.col("nb") - common) - 1e-9).select("a", "b", "ca", "cb"), "join-links")
 
@@ -217,7 +233,7 @@ def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARI
     members = groups.join(size, groups["node"] == size["rep"]).select("root", "rep", "size", "copies")
     blocks = F.broadcast(members.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))) if groups.limit(100_001).count() <= 100_000 else members.groupBy("root").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"))
     mine = F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")
-    placed = members.join(blocks, "root").withColumn("mine", mine).join(sets.select(F.col("doc_id").alias("rep"), "grams"), "rep")
+    placed = members.join(blocks, "root").withColumn("mine", mine).join(sets, "rep")
     dealt = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select("root", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), F.when(F.col("mine") == F.col("other"), 2).when(F.col("mine") < F.col("other"), 0).otherwise(1).alias("side"), "rep", "size", "copies", "grams")
 
@@ -233,13 +249,24 @@ def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARI
     classes = materialize(connected_components(edges, "join-classes"), "join-classes")
     counted = links.select(F.col("a").alias("rep"), F.col("cb").alias("links")).union(links.select("b", "ca")).union(dense.filter("b is null").select("a", "links")).groupBy("rep").agg(F.sum("links").alias("links"))
     of_text = texts.join(counted, "rep", "left").join(classes.withColumnRenamed("node", "rep"), "rep", "left")
-    of_text = of_text.select("set_key", F.coalesce("root", "rep").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    out = signed.select("doc_id", "set_key").join(of_text, "set_key", "left")
-    return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.when(F.col("doc_id").isNull(), 0).otherwise(F.coalesce("n_links", F.lit(0))).cast("long").alias("n_links"))
+    of_text = of_text.select("set_key", "least_id", F.coalesce("root", "rep").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    least = of_text.groupBy("root").agg(F.min("least_id").alias("class_id"))
+    of_text = of_text.join(least, "root").select("set_key", "root", "class_id", "n_links")
+    return signed.filter("doc_id is not null").select("doc_id", "text_key", "set_key").join(of_text, "set_key", "left").drop("set_key").unionByName(signed.filter("doc_id is null").select("doc_id", "text_key"), allowMissingColumns=True)
 
 
 def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """The document with the smallest id of each class, with the columns of ``docs``; documents without words stay."""
-    found = near_duplicates(docs, **options)
-    dropped = found.filter(F.col("doc_id") != F.col("class_id")).select("doc_id").distinct()
-    return docs.join(dropped, "doc_id", "left_anti")
+    """The document with the smallest id of each class, with the columns of ``docs``; documents without words or id stay.
+
+    A document is an id with a text: rows that share an id are told apart by text (the smallest digest stays
+    among equal ids of one class), and of rows equal in both one stays.
+    """
+    found = materialize(_classified(docs, **options).filter("root is not null").groupBy("root", "doc_id", "text_key").agg(F.count(F.lit(1)).alias("rows")), "join-found")
+    first = found.groupBy("root").agg(F.min(F.struct("doc_id", "text_key")).alias("first"))
+    dropped = found.join(first, "root").filter((F.col("doc_id") != F.col("first.doc_id")) | (F.col("text_key") != F.col("first.text_key"))).select("doc_id", F.col("text_key").alias("_text_key"))
+    kept = docs.withColumn("_text_key", text_key()).join(dropped, ["doc_id", "_text_key"], "left_anti")
+    repeated = materialize(found.filter("rows > 1").select("doc_id", F.col("text_key").alias("_text_key")), "join-repeated")
+    if repeated.isEmpty():
+        return kept.select(*docs.columns)
+    again = kept.join(repeated, ["doc_id", "_text_key"], "left_semi").groupBy("doc_id", "_text_key").agg(F.min(F.struct(*docs.columns)).alias("row"))
+    return kept.join(repeated, ["doc_id", "_text_key"], "left_anti").select(*docs.columns).unionByName(again.select("row.*"))
