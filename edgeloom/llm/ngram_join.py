@@ -1,7 +1,9 @@
 """N-gram Jaccard self-join: MinHash banding, then verification on full n-gram sets.
 
-A document's set holds the hashes of its runs of ``n`` consecutive words (lower-case runs of letters and
-digits); a document of fewer words has one element, all its words.  Documents with equal sets form a text
+A document's set holds the hashes of its runs of ``n`` consecutive words; a document of fewer words has one
+element, all its words.  Words are runs of letters, digits and their combining marks by Unicode category
+(L, N, M), in lower case; everything else separates.  In scripts written without spaces (``UNSPACED``) each
+letter with its marks is a word of its own.  Documents with equal sets form a text
 class, which goes on as one node whatever its documents' ids.  Rows per band and bands are chosen for a target
 recall at the threshold.  Buckets of up to ``small`` representatives give their pairs, which are verified on
 the full sets by a native join.  Larger buckets are first merged into supergroups, and each supergroup is
@@ -17,6 +19,8 @@ text belong to the classes of their own texts; null ids get class null and no li
 from __future__ import annotations
 
 import math
+import re
+import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
 from hashlib import blake2b
@@ -35,6 +39,14 @@ _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _WORD_BYTE = np.zeros(256, bool)
 for _c in range(256):
     _WORD_BYTE[_c] = _c >= 128 or chr(_c).isalnum()
+# Code points of Thai, Lao, Myanmar, Khmer, Tai and Lanna letters, kana, bopomofo and ideographs.
+UNSPACED = (
+    (0x0E00, 0x0EFF), (0x1000, 0x109F), (0x1780, 0x17FF), (0x1950, 0x19DF), (0x1A20, 0x1AAF), (0x3005, 0x3007), (0x3021, 0x3029),
+    (0x3031, 0x303C), (0x3041, 0x312F), (0x31A0, 0x31BF), (0x31F0, 0x31FF), (0x3400, 0x4DBF), (0x4E00, 0x9FFF), (0xA9E0, 0xA9FF),
+    (0xAA60, 0xAADF), (0xF900, 0xFAFF), (0xFF66, 0xFF9F), (0x1AFF0, 0x1B16F), (0x20000, 0x3FFFD),
+)
+#: In texts without a match every byte beyond ASCII belongs to a word, so the byte table is exact.
+_BY_CODE_POINT = re.compile("[^\\x00-\\x7f\\w]|[" + "".join(f"{chr(a)}-{chr(b)}" for a, b in UNSPACED) + "]")
 
 
 def choose_bands(threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160) -> tuple[int, int]:
@@ -63,13 +75,45 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def shingle_set(text: str | None, n: int = WORDS) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the text's word n-grams."""
-    raw = np.frombuffer(text.lower().encode(), np.uint8) if isinstance(text, str) else np.zeros(0, np.uint8)
+@lru_cache(maxsize=1)
+def _classes() -> np.ndarray:
+    """Per code point: 0 separates, 1 belongs to a word, 2 is a word of its own, 3 is a mark of what stands before it."""
+    kinds = {"L": 1, "N": 1, "M": 3}
+    out = np.fromiter((kinds.get(unicodedata.category(chr(c))[0], 0) for c in range(0x110000)), np.uint8, 0x110000)
+    for a, b in UNSPACED:
+        part = out[a : b + 1]
+        lone = np.fromiter((unicodedata.category(chr(c)) != "Nd" for c in range(a, b + 1)), bool, b - a + 1)
+        part[(part == 1) & lone] = 2
+    return out
+
+
+def _words_by_code_point(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of the words, in bytes of UTF-8."""
+    points = np.frombuffer(text.encode("utf-32-le"), "<u4")
+    kind = _classes()[points]
+    base = np.maximum.accumulate(np.where(kind != 3, np.arange(len(kind)), -1))
+    of = np.where(base < 0, 1, kind[base])  # a mark is what its base is
+    of[(kind == 3) & (of == 0)] = 1  # and a letter where it has none
+    mark = (kind == 3) & (base >= 0) & (kind[base] != 0)
+    before = np.concatenate(([0], of[:-1]))
+    first = (of != 0) & ~mark & ((of == 2) | (before != 1))
+    last = np.concatenate((first[1:] | (of[1:] == 0), [True])) & (of != 0)
+    at = np.concatenate(([0], np.cumsum(1 + (points >= 0x80) + (points >= 0x800) + (points >= 0x10000))))
+    return at[np.flatnonzero(first)], at[np.flatnonzero(last) + 1]
+
+
+def _words_by_byte(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     word = np.zeros(len(raw) + 2, bool)
     word[1:-1] = _WORD_BYTE[raw]
     edge = np.flatnonzero(word[1:] != word[:-1])
-    starts, ends = edge[::2], edge[1::2]
+    return edge[::2], edge[1::2]
+
+
+def shingle_set(text: str | None, n: int = WORDS) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the text's word n-grams."""
+    lower = text.lower() if isinstance(text, str) else ""
+    raw = np.frombuffer(lower.encode(), np.uint8)
+    starts, ends = _words_by_byte(raw) if lower.isascii() or not _BY_CODE_POINT.search(lower) else _words_by_code_point(lower)
     if not len(starts):
         return np.zeros(0, np.uint64)
     up, down = _powers(1 << max(12, int(len(raw)).bit_length()))
