@@ -677,7 +677,7 @@ PAIR = {4: 4.0, 5: 2.0}
 
 @query
 def session_progressive(spark, sf_dir):
-    return _session(spark, sf_dir, Config(iters=3, m=4), "1 year")
+    return _session(spark, sf_dir, Config(engine="bulk", iters=3, m=4), "1 year")
 
 
 @query
@@ -687,19 +687,19 @@ def session_bulk(spark, sf_dir):
 
 @query
 def session_baseline(spark, sf_dir):
-    return _session(spark, sf_dir, Config("nearest", "full", levels={5: 2.0}, iters=2, m=4), "4 years")
+    return _session(spark, sf_dir, Config("nearest", "full", levels={5: 2.0}, engine="bulk", iters=2, m=4), "4 years")
 
 
 @query
 def session_single(spark, sf_dir):
     e = single_batch(networks.trade_edges(spark, sf_dir), RED_BOLT)
-    r = ProgressiveSession(spark, Config(levels=PAIR, iters=3, m=4)).simplify_batch(e)
+    r = ProgressiveSession(spark, Config(levels=PAIR, engine="bulk", iters=3, m=4)).simplify_batch(e)
     return r.super_edges.groupBy("level").agg(F.count(F.lit(1)).alias("super_edges"), F.sum("w").alias("raw"))
 
 
 @query
 def session_relaxed(spark, sf_dir):
-    return _session(spark, sf_dir, Config(levels={5: 2.0}, update="relaxed", iters=2, m=4), "4 years")
+    return _session(spark, sf_dir, Config(levels={5: 2.0}, engine="bulk", update="relaxed", iters=2, m=4), "4 years")
 
 
 @query
@@ -756,7 +756,7 @@ def stream_session(spark, sf_dir):
     path = scratch_path(spark, "reply-days")
     for lo, hi in ((1, 11), (11, 21), (21, 32)):
         e.filter(F.dayofmonth("t").between(lo, hi - 1)).coalesce(1).write.mode("append").parquet(path)
-    session = ProgressiveSession(spark, Config(levels={5: 2.0}, iters=2, m=4))
+    session = ProgressiveSession(spark, Config(levels={5: 2.0}, engine="bulk", iters=2, m=4))
     results = batches.run_session(batches.read_slices(spark, path, e.schema), session)
     return results[-1].super_edges.groupBy("level").agg(F.count(F.lit(1)).alias("super_edges"), F.sum("w").alias("raw"))
 

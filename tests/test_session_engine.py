@@ -1,0 +1,31 @@
+"""Registered session queries give the same result wherever the switch between the engines lies."""
+
+from functools import partial
+
+import pytest
+
+from edgeloom.plans import queries
+from edgeloom.plans.session import Config
+
+
+class Named(Exception):
+    pass
+
+
+@pytest.mark.parametrize("name", ["session_progressive", "session_baseline", "session_relaxed", "session_single", "stream_session"])
+def test_queries_name_their_engine(spark, data, name, monkeypatch):
+    def stop(spark, config):
+        raise Named(config.engine)
+
+    monkeypatch.setattr(queries, "ProgressiveSession", stop)
+    with pytest.raises(Named) as found:
+        getattr(queries, name)(spark, data)
+    assert str(found.value) in ("bulk", "fold")
+
+
+def test_result_does_not_depend_on_the_switch(spark, monkeypatch):
+    found = []
+    for rows in (0, 10**9):
+        monkeypatch.setattr(queries, "Config", partial(Config, fold_rows=rows))
+        found.append(sorted(map(tuple, queries.session_single(spark, "/root/testdata/sf0.01").collect())))
+    assert found[0] == found[1]
