@@ -5,10 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import discard, materialize
+from ..storage import discard, materialize, rounds
 
 
-def connected_components(edges: DataFrame, label: str = "components", max_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame, label: str = "components", max_rounds: int | None = None) -> DataFrame:
     """edges: a, b (long, unordered).  Returns node, root: every node of an edge with the smallest node of its component.
 
     Each step is one aggregation and one join on a node; a hot node's edges combine in the join's skew
@@ -17,7 +17,7 @@ def connected_components(edges: DataFrame, label: str = "components", max_rounds
     edges = edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     now = materialize(edges, label)
     state = _state(now)
-    for _ in range(max_rounds):
+    for _ in rounds(max_rounds, "the search for components"):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         large = both.join(least, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()

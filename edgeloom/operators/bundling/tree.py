@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ...storage import materialize
+from ...storage import materialize, rounds
 from ..clustering.common import by_level
 from .compat import ENDS, compatible_pairs
 from .full import oriented
@@ -70,10 +70,12 @@ def build_tree(edges: DataFrame, delta: float = 0.6, block: bool = True, max_rou
     """Tree of the first batch: group mutually compatible tops, add a parent, repeat until no pair is left."""
     tops = materialize(leaves_of(edges).select("*", F.lit("leaf").alias("kind"), F.col("node_id").alias("low")), "tree-tops")
     done = None
-    for r in range(1, max_rounds):
+    for r in range(1, max_rounds + 1):
         pairs = materialize(compatible_pairs(node_edges(tops), delta, block, ("level",)), "tree-pairs")
         if pairs.isEmpty():
             break
+        if r == max_rounds:
+            raise RuntimeError(f"the tree still has compatible tops after {max_rounds - 1} rounds")
         groups = materialize(greedy_groups(tops, pairs), "tree-groups")
         members = tops.join(groups, ["level", "node_id"])
         parents = members.groupBy("level", "leader").agg(*[F.sum(c).alias(c) for c in SUMS], F.min("low").alias("low"))
@@ -137,7 +139,7 @@ def descend(tree: DataFrame, leaves: DataFrame, delta: float, descent: str = "be
     return best.select("level", "id", F.col("b.at").alias("parent_id"))
 
 
-def seed_groups(lonely: DataFrame, delta: float, block: bool = True, max_rounds: int = 200) -> DataFrame:
+def seed_groups(lonely: DataFrame, delta: float, block: bool = True, max_rounds: int | None = None) -> DataFrame:
     """level, id, founder: first-come election among edges that fit nowhere.
 
     In id order an edge founds a replica unless an earlier founder is compatible; followers join the most
@@ -146,7 +148,7 @@ def seed_groups(lonely: DataFrame, delta: float, block: bool = True, max_rounds:
     pairs = materialize(compatible_pairs(lonely.select("level", "id", *ENDS), delta, block, ("level",)), "seed-pairs")
     open_ = materialize(lonely.select("level", "id"), "seed-open")
     founders = None
-    for _ in range(max_rounds):
+    for _ in rounds(max_rounds, "the election of groups"):
         if open_.isEmpty():
             break
         live = pairs.join(open_.withColumnRenamed("id", "a"), ["level", "a"], "left_semi").join(open_.withColumnRenamed("id", "b"), ["level", "b"], "left_semi")

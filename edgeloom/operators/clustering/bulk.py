@@ -12,18 +12,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ...functions.geometry import dist2
-from ...storage import materialize
+from ...storage import materialize, rounds
 from . import common, state
 
 
-def elect_founders(points: DataFrame, max_rounds: int = 200) -> DataFrame:
+def elect_founders(points: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """Founders among points without a centre.  points: level, rho, key, x, y.  Returns level, key, x, y.
 
     In key order a point founds a cluster unless an earlier founder lies within rho.
     """
     open_ = materialize(points.select("level", "rho", "key", "x", "y"), "founders-open")
     founders = None
-    for _ in range(max_rounds):
+    for _ in rounds(max_rounds, "the election of founders"):
         if open_.isEmpty():
             break
         around = common.candidates(open_, open_.select("level", F.col("key").alias("cluster_id"), F.col("x").alias("cx"), F.col("y").alias("cy")), ("key",))
@@ -99,7 +99,7 @@ def match_cell_pairs(long_edges: DataFrame, super_edges: DataFrame, clusters: Da
     return hit.select("level", "edge_id", F.col("a").alias("c_l"), F.col("b").alias("c_r"), (da + db).alias("score"), F.least("a", "b").alias("c_lo"), F.greatest("a", "b").alias("c_hi"))
 
 
-def elect_super_edges(pairs: DataFrame, proposed: DataFrame, existing: DataFrame, max_rounds: int = 200) -> DataFrame:
+def elect_super_edges(pairs: DataFrame, proposed: DataFrame, existing: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """Super edges that a batch creates: level, c_lo, c_hi, maker (edge id).
 
     pairs: candidate pairs.  proposed: level, edge_id, c_lo, c_hi (nearest pair of each edge, without loops).
@@ -109,7 +109,7 @@ def elect_super_edges(pairs: DataFrame, proposed: DataFrame, existing: DataFrame
     followers = held.join(existing.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_semi").select("level", "edge_id").distinct()
     open_ = materialize(proposed.join(followers, ["level", "edge_id"], "left_anti").select("level", "edge_id", "c_lo", "c_hi"), "elect-open")
     made = None
-    for _ in range(max_rounds):
+    for _ in rounds(max_rounds, "the election of super edges"):
         if open_.isEmpty():
             break
         earliest = open_.groupBy("level", "c_lo", "c_hi").agg(F.min("edge_id").alias("earliest"))

@@ -7,8 +7,10 @@ pruning and gives Catalyst an honest size estimate for the next join.
 
 from __future__ import annotations
 
+import itertools
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,6 +45,14 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return out
 
 
+def rounds(most: int | None, what: str) -> Iterator[int]:
+    """0, 1, ... for a loop that breaks when it has finished; past ``most`` rounds (None: no limit) it raises."""
+    for r in itertools.count():
+        if most is not None and r >= most:
+            raise RuntimeError(f"{what} has not finished after {most} rounds")
+        yield r
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete materialized tables that nothing reads any more (a no-op for other frames)."""
     for df in tables:
