@@ -1,6 +1,6 @@
 """Packing documents into fixed-length token sequences.
 
-Documents are dealt into randomised groups by a hash of their id; each group is packed by one task on its
+Documents are dealt into randomised groups by a hash of their id and text (many equal rows also by row); each group is packed by one task on its
 own.  Within a group documents are cut into full sequences and a remainder, remainders are placed by
 first-fit decreasing, and a tournament tree over the bins' free capacity finds the first bin that fits in
 logarithmic time.  Then the emptiest bins are dissolved into the gaps of the others (documents may be cut
@@ -25,9 +25,13 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import broadcast_if_small, materialize
+
 SEQUENCE = 2048
 END_ID = 1
 TOKENIZER = "byte_bpe_50k"
+#: Rows equal in id and text that may share a group; more of them are dealt over all groups.
+EQUAL_ROWS = 64
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 _BEYOND = re.compile("[^\u0000-ɏ‐-›€]")
 
@@ -163,11 +167,15 @@ def pack_documents(docs: DataFrame, capacity: int = SEQUENCE, group_bytes: int =
     """One row per piece; ``group_bytes`` of text make a group on average."""
     total = docs.select(F.sum(F.octet_length("text") + 64).alias("n")).first().n or 0
     groups = max(1, -(-total // group_bytes))
-    dealt = docs.select(F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(groups)).alias("g"), "doc_id", "text")
+    dealt = docs.select(F.xxhash64("doc_id", "text", F.lit(seed)).alias("h"), F.monotonically_increasing_id().alias("row"), "doc_id", "text")
+    often = materialize(dealt.groupBy("h").count().filter(F.col("count") > EQUAL_ROWS).select("h", F.lit(True).alias("often")), "pack-often")
+    if not often.isEmpty():  # equal rows are interchangeable, so any number deals them
+        dealt = dealt.join(broadcast_if_small(often), "h", "left").withColumn("h", F.when(F.col("often"), F.xxhash64("h", "row")).otherwise(F.col("h")))
+    dealt = dealt.select(F.pmod("h", F.lit(groups)).alias("g"), "doc_id", "text")
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         encode = encoder(tokenizer)
-        rows = rows.sort_values("doc_id", kind="stable")  # the group's order doesn't depend on the shuffle's
+        rows = rows.sort_values(["doc_id", "text"], kind="stable")  # the group's order doesn't depend on the shuffle's
         ids = [np.array([*(encode(t) if isinstance(t, str) else ()), END_ID], "<u4") for t in rows["text"]]
         names = [None if pd.isna(x) else int(x) for x in rows["doc_id"]]
         out = pd.DataFrame(pack_group(ids, names, int(key[0]) << 32, capacity), columns=[c.split()[0] for c in SCHEMA.split(", ")])
