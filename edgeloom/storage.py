@@ -11,6 +11,7 @@ import itertools
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -31,8 +32,13 @@ def shared_dir(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+def application_dir(spark: SparkSession) -> str:
+    """The part of the shared folder that belongs to this application alone."""
+    return f"{shared_dir(spark)}/edgeloom/{spark.sparkContext.applicationId}"
+
+
 def scratch_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/edgeloom/{label}-{uuid.uuid4().hex}"
+    return f"{application_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
 def materialize(df: DataFrame, label: str) -> DataFrame:
@@ -42,9 +48,27 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._edgeloom_path = path
+    for made in _scopes:
+        made.append(out)
     return out
 
 
+#: Tables made since each open scope began.
+_scopes: list[list[DataFrame]] = []
+
+
+@contextmanager
+def scratch_scope() -> Iterator[None]:
+    """Delete what is materialized inside once nothing reads it any more, that is, on leaving."""
+    made: list[DataFrame] = []
+    _scopes.append(made)
+    try:
+        yield
+    finally:
+        _scopes.remove(made)
+        discard(*made)
+
+
 def rounds(most: int | None, what: str) -> Iterator[int]:
     """0, 1, ... for a loop that breaks when it has finished; past ``most`` rounds (None: no limit) it raises."""
     for r in itertools.count():
@@ -64,9 +88,9 @@ def discard(*tables: DataFrame) -> None:
 
 
 def drop_scratch(spark: SparkSession) -> None:
-    """Delete every scratch table of this application's shared folder (call when results are written)."""
+    """Delete every scratch table of this application (call when results are written); others' stay."""
     jvm = spark.sparkContext._jvm
-    path = jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/edgeloom")
+    path = jvm.org.apache.hadoop.fs.Path(application_dir(spark))
     path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
