@@ -123,34 +123,30 @@ def _powers(pieces: list[tuple[int, int, int]]) -> list[list[tuple[int, int, int
 
 @lru_cache(maxsize=2)
 def encoder(name: str = TOKENIZER):
-    """text -> ids of the public tokenizer ``name``, special tokens' strings being ordinary text.
+    """text -> ids of the public tokenizer ``name`` without its added frame of special tokens.
 
-    Texts of common Latin characters go through the same vocabulary's rank file, whose reader is several
-    times as fast; all others, and any it refuses, through the tokenizer file itself.
+    Texts of common Latin characters that hold no special token's string go through the same vocabulary's
+    rank file, whose reader is several times as fast; all others, and any it refuses, through the tokenizer
+    file itself.  Ids are the tokenizer file's in every case.
     """
     from edgeloom import _tokenizer_assets
     import tiktoken
     from tokenizers import Tokenizer
 
+    by_file = Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
+    special = [t.content for t in by_file.get_added_tokens_decoder().values()]
+    beyond = re.compile("|".join([_BEYOND.pattern, *map(re.escape, special)]))
     ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(_tokenizer_assets.path(f"{name}.tiktoken"), "rb"))}
     fast = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-    slow: list = []
-
-    def by_file(text: str) -> list[int]:
-        if not slow:
-            slow.append(Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json")))
-            slow[0].encode_special_tokens = True
-        return slow[0].encode(text, add_special_tokens=False).ids
 
     def encode(text: str) -> list[int]:
-        if not text.isascii() and _BEYOND.search(text):
-            return by_file(text)
-        try:
-            return fast.encode_ordinary(text)
-        except (KeyboardInterrupt, SystemExit):
-            raise
-        except BaseException:  # the rank reader panics on some very long runs
-            return by_file(text)
+        if not beyond.search(text):
+            try:
+                return fast.encode_ordinary(text)
+            except BaseException as e:  # the rank reader panics on some very long runs; its class can't be imported
+                if type(e).__name__ != "PanicException":
+                    raise
+        return by_file.encode(text, add_special_tokens=False).ids
 
     return encode
 
