@@ -8,8 +8,9 @@ normalised count is ``c * log2(n) / m`` (bits per symbol), and the language with
 The automata are fitted on a bounded, documented sample: per language at most ``most_docs`` documents (those
 with the smallest hash of their id), at most ``slice_chars`` characters of each, and ``total_symbols``
 symbols over all languages.  Automata become one dense transition table, so that a batch of texts is parsed in lockstep
-for all languages at once.  Every text is read whole; one longer than ``block`` symbols is parsed in blocks,
-each starting a phrase.
+for all languages at once.  Every text is read whole.  Blocks of ``block`` symbols are parsed side by side and
+those that were entered in another state than their predecessor ends in are parsed again, until none is: phrases run
+over block borders and counts don't depend on ``block``.
 
 Edge cases: null texts and texts without a letter are ``und`` with score 0; a null id is never used for
 fitting and counts as not held out; if nothing can be learned every text is ``und``; ties go to the first
@@ -115,18 +116,29 @@ class Parser:
         number = np.arange(len(owner)) - np.searchsorted(owner, owner)
         starts = begin[owner] + number * block
         lengths = np.minimum(block, sizes[owner] - number * block)
+        entered = np.repeat(np.array(self.roots, np.int32)[:, None], len(owner), axis=1)
+        left, seen, todo = np.empty_like(entered), np.zeros(entered.shape, np.int32), np.arange(len(owner))
+        while len(todo):
+            left[:, todo], seen[:, todo] = self._parsed(flat, starts[todo], lengths[todo], entered[:, todo])
+            before = np.maximum(0, np.arange(len(owner)) - 1)
+            todo = np.flatnonzero((number > 0) & (entered != left[:, before]).any(axis=0))
+            entered[:, todo] = left[:, todo - 1]
+        for i in range(len(self.languages)):
+            counts[i] = np.bincount(owner, seen[i], len(texts)).astype(np.int64)
+        return counts, sizes
+
+    def _parsed(self, flat: np.ndarray, starts: np.ndarray, lengths: np.ndarray, state: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(state at the end, phrases begun) of blocks that are entered in the given states."""
         order = np.argsort(-lengths, kind="stable")
-        owner, starts, lengths = owner[order], starts[order], lengths[order]
+        starts, lengths, state = starts[order], lengths[order], state[:, order]
         alive = np.searchsorted(-lengths, -np.arange(lengths[0]), side="left")  # blocks longer than t
-        state = np.repeat(np.array(self.roots, np.int32)[:, None], len(owner), axis=1)
         seen = np.zeros(state.shape, np.int32)
         for t, k in enumerate(alive.tolist()):
             step = self.table.take(state[:, :k] + flat[starts[:k] + t].astype(np.int32)[None, :])
             seen[:, :k] += step & 1
             state[:, :k] = step >> 1
-        for i in range(len(self.languages)):
-            counts[i] = np.bincount(owner, seen[i], len(texts)).astype(np.int64)
-        return counts, sizes
+        back = np.argsort(order, kind="stable")
+        return state[:, back], seen[:, back]
 
     def predict(self, texts: list[str | None], block: int = 2048) -> list[tuple[str, float]]:
         """(language, score): the score is the share of phrases saved against the second-best language."""
