@@ -38,8 +38,10 @@ def op4_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op5_ogg_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import ogg
+    from ..storage import materialize
 
-    return ogg.media_features(ogg.to_media(_table(spark, sf_dir, "documents")))
+    # stored, and read back from the shared folder
+    return ogg.media_features(materialize(ogg.to_media(_table(spark, sf_dir, "documents")), "media"))
 
 
 def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
