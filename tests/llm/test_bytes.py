@@ -74,7 +74,6 @@ def test_packing_query(spark, data):
     extra = spark.createDataFrame([(10**9, None), (10**9 + 1, ""), (10**9 + 2, "日本語 текст <|endoftext|> ok")], "doc_id long, text string")
     docs = docs.select("doc_id", "text").union(extra)
     tokenizer = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    tokenizer.encode_special_tokens = True
     want = {r.doc_id: [*(tokenizer.encode(r.text, add_special_tokens=False).ids if r.text else []), 1] for r in docs.collect()}
     rows = packing.pack_documents(docs, group_bytes=100_000).collect()
     seen, fill = {k: 0 for k in want}, {}
