@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ...functions.geometry import dist2, electro, point, spring, subdivide
 from .compat import ENDS
 from .full import EPS
-from . import tree as bundle_tree
+from . import small, tree as bundle_tree
 
 PROXY = tuple(f"p_{c}" for c in ENDS)
 
@@ -82,22 +82,9 @@ def curves_in_batches(rows: DataFrame, m: int = 8, iters: int = 10, step: float
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rows.schema) + ", pts array<struct<x: double, y: double>>"
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        t = np.arange(m + 1) / m
         for b in batches:
-            e, q = b[list(ENDS)].to_numpy(np.float64), b[list(PROXY)].to_numpy(np.float64)
-            line = lambda v: v[:, None, :2] + (v[:, None, 2:] - v[:, None, :2]) * t[None, :, None]
-            p, goal, w = line(e), line(q), b["pw"].to_numpy(np.float64)[:, None, None]
-            length = np.sqrt(((e[:, :2] - e[:, 2:]) ** 2).sum(1))
-            k = np.where(length > 0, stiffness * m / np.where(length > 0, length, 1), 0)[:, None, None]
-            for _ in range(iters):
-                pull = k * (p[:, :-2] + p[:, 2:] - 2 * p[:, 1:-1])
-                d = goal[:, 1:-1] - p[:, 1:-1]
-                d2 = (d**2).sum(2, keepdims=True)
-                move = step * d * np.where(d2 < eps * eps, 0, w / np.where(d2 < eps * eps, 1, d2))
-                if clamp == "proxy":
-                    move = np.where((move**2).sum(2, keepdims=True) > d2, d, move)
-                p[:, 1:-1] += step * pull + move
-            yield b.assign(pts=[[{"x": float(x), "y": float(y)} for x, y in row] for row in p])
+            p = small.bend(b[list(ENDS)].to_numpy(np.float64), b[list(PROXY)].to_numpy(np.float64), b["pw"].to_numpy(np.float64), m, iters, step, stiffness, eps, clamp)
+            yield b.assign(pts=[[{"x": x, "y": y} for x, y in row] for row in p.tolist()])
 
     return rows.mapInPandas(run, schema)
 

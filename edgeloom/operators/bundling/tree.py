@@ -7,6 +7,8 @@ A leaf's id is its edge's (0 < id < 2**56).  A node made over leaves whose small
 
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -16,6 +18,7 @@ from ...storage import materialize, rounds
 from ..clustering.common import by_level
 from .compat import ENDS, compatible_pairs
 from .full import oriented
+from .small import SmallTree
 
 NODE = "level int, node_id long, parent_id long, kind string, depth int, path array<long>, sx1 double, sy1 double, sx2 double, sy2 double, w long"
 SUMS = ["sx1", "sy1", "sx2", "sy2", "w"]
@@ -66,7 +69,7 @@ def greedy_groups(tops: DataFrame, pairs: DataFrame) -> DataFrame:
     return tops.select("level", "node_id", "w").groupBy("level").cogroup(pairs.select("level", "a", "b").groupBy("level")).applyInPandas(run, "level int, node_id long, leader long")
 
 
-def build_tree(edges: DataFrame, delta: float = 0.6, block: bool = True, max_rounds: int = 60) -> DataFrame:
+def build_tree(edges: DataFrame, delta: float = 0.6, block: bool = True, max_rounds: int = 62) -> DataFrame:
     """Tree of the first batch: group mutually compatible tops, add a parent, repeat until no pair is left."""
     tops = materialize(leaves_of(edges).select("*", F.lit("leaf").alias("kind"), F.col("node_id").alias("low")), "tree-tops")
     done = None
@@ -93,12 +96,12 @@ def build_tree(edges: DataFrame, delta: float = 0.6, block: bool = True, max_rou
     return with_paths(flat)
 
 
-def with_paths(flat: DataFrame, max_depth: int = 64) -> DataFrame:
+def with_paths(flat: DataFrame) -> DataFrame:
     """Adds the pseudo-root, depths and paths from the root, a tree level at a time."""
     root = flat.filter("parent_id = 0").groupBy("level").agg(*[F.sum(c).alias(c) for c in SUMS])
     front = root.select("level", F.lit(0).cast("long").alias("node_id"), F.lit(None).cast("long").alias("parent_id"), F.lit("root").alias("kind"), F.lit(0).alias("depth"), F.array(F.lit(0).cast("long")).alias("path"), *SUMS)
     out = front
-    for d in range(1, max_depth):
+    for d in itertools.count(1):
         up = front.select("level", F.col("node_id").alias("parent_id"), F.col("path").alias("_up"))
         front = materialize(flat.join(up, ["level", "parent_id"]).select("level", "node_id", "parent_id", "kind", F.lit(d).alias("depth"), F.concat("_up", F.array("node_id")).alias("path"), *SUMS), "tree-level")
         if front.isEmpty():
@@ -111,7 +114,7 @@ def empty_tree(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([], NODE)
 
 
-def descend(tree: DataFrame, leaves: DataFrame, delta: float, descent: str = "best", max_depth: int = 64) -> DataFrame:
+def descend(tree: DataFrame, leaves: DataFrame, delta: float, descent: str = "best") -> DataFrame:
     """level, id, parent_id: the deepest compatible non-leaf node of each new edge (edges without one are missing).
 
     best: into the most compatible child each time.  deepest: all compatible branches, then depth,
@@ -123,7 +126,7 @@ def descend(tree: DataFrame, leaves: DataFrame, delta: float, descent: str = "be
 
     front = leaves.select("level", "id", *ENDS, F.lit(0).cast("long").alias("at"))
     reached = None
-    for _ in range(max_depth):
+    while True:
         ce = compat(tuple(f"c_{c}" for c in ENDS), ENDS)
         step = front.join(inner, ["level", "at"]).withColumn("ce", F.round(ce, 9)).filter(F.col("ce") >= delta)
         if descent == "best":
@@ -182,151 +185,40 @@ def _path_deltas(rows: DataFrame, sign: int) -> DataFrame:
 # --- small trees in one task a level: the exact sequential rules -----------------------------------------
 
 
-def _compat(e: np.ndarray, q: np.ndarray) -> np.ndarray:
-    """Compatibility of one edge with many, as arrays."""
-    d, dq = e[2:] - e[:2], q[:, 2:] - q[:, :2]
-    l2, lq2 = float(d @ d), (dq * dq).sum(1)
-    with np.errstate(divide="ignore", invalid="ignore"):
-        ln, lq = np.sqrt(l2), np.sqrt(lq2)
-        angle = np.abs(dq @ d) / (lq * ln)
-        mean = (ln + lq) / 2
-        length = 2 / (mean / np.minimum(ln, lq) + np.maximum(ln, lq) / mean)
-        gap = (e[:2] + e[2:]) / 2 - (q[:, :2] + q[:, 2:]) / 2
-        position = mean / (mean + np.sqrt((gap * gap).sum(1)))
-
-        def sight(base, along, whole, ends):
-            t = [((p - base) * along).sum(-1) / whole for p in ends]
-            return np.maximum(0, 1 - 2 * np.abs(0.5 - (t[0] + t[1]) / 2) / np.abs(t[0] - t[1]))
-
-        seen = np.minimum(sight(e[:2], d, l2, (q[:, :2], q[:, 2:])), sight(q[:, :2], dq, lq2, (e[:2], e[2:])))
-        out = angle * length * position * seen
-    return np.where((l2 == 0) | (lq2 == 0) | (angle < 1e-12), 0.0, out)
-
-
-class SmallTree:
-    """Tree of one level in memory: a node's non-leaf children are rows of one array (sums and weight)."""
-
-    def __init__(self, delta: float):
-        self.delta = delta
-        self.parent: dict[int, int] = {}
-        self.row: dict[int, int] = {}
-        self.kids: dict[int, list[int]] = {}
-        self.sums: dict[int, np.ndarray] = {}
-
-    def add(self, node: int, parent: int, sums: np.ndarray) -> None:
-        """A non-leaf node under ``parent``."""
-        kids = self.kids.setdefault(parent, [])
-        table = self.sums.get(parent)
-        if table is None or len(kids) == len(table):
-            grown = np.zeros((max(4, 2 * len(kids)), 5))
-            if table is not None:
-                grown[: len(kids)] = table
-            self.sums[parent] = table = grown
-        table[len(kids)] = sums
-        self.parent[node], self.row[node] = parent, len(kids)
-        kids.append(node)
-
-    def home(self, e: np.ndarray) -> int:
-        """Deepest node reached by following the most compatible non-leaf child; 0 if none fits."""
-        at = 0
-        while kids := self.kids.get(at):
-            s = self.sums[at][: len(kids)]
-            ce = np.round(_compat(e, s[:, :4] / s[:, 4:]), 9)
-            most = ce.max()
-            if most < self.delta:
-                break
-            at = min(kids[i] for i in np.flatnonzero(ce == most))
-        return at
-
-    def insert(self, leaf: int, e: np.ndarray, w: float) -> int:
-        """Adopts a leaf and returns its parent (a new replica where nothing fits)."""
-        at, sums = self.home(e), np.append(e * w, w)
-        if at == 0:
-            at = -(leaf * 64 + 63)
-            self.add(at, 0, np.zeros(5))
-        up = at
-        while up != 0:
-            self.sums[self.parent[up]][self.row[up]] += sums
-            up = self.parent[up]
-        return at
-
-
-def insert_fold(tree: DataFrame, edges: DataFrame, delta: float = 0.6) -> DataFrame:
-    """level, id, parent_id of new edges inserted one by one in id order; one job, one group per level."""
+def insert_fold(tree: DataFrame, edges: DataFrame, delta: float = 0.6, **options) -> DataFrame:
+    """The tree with new edges inserted one by one in id order; one job, one group per level.
+
+    options: strict, max_children, max_depth of :class:`SmallTree`.
+    """
     new = oriented(edges).select("level", "id", *ENDS, (F.col("w") if "w" in edges.columns else F.lit(1)).cast("double").alias("w"))
-    held = tree.filter("kind <> 'leaf'").select("level", "node_id", F.coalesce("parent_id", F.lit(0)).alias("parent_id"), "depth", *SUMS)
 
     def run(rows: pd.DataFrame, nodes: pd.DataFrame) -> pd.DataFrame:
-        small = SmallTree(delta)
-        for r in nodes.sort_values("depth").itertuples(index=False):
-            if r.node_id != 0:
-                small.add(int(r.node_id), int(r.parent_id), np.array([r.sx1, r.sy1, r.sx2, r.sy2, r.w], float))
-        out = [(int(r.level), int(r.id), small.insert(int(r.id), np.array([r.x1, r.y1, r.x2, r.y2]), r.w)) for r in rows.sort_values("id").itertuples(index=False)]
-        return pd.DataFrame(out, columns=["level", "id", "parent_id"])
+        small = SmallTree(delta, **options)
+        small.load([tuple(r) for r in nodes[["node_id", "parent_id", "kind", *SUMS]].itertuples(index=False)])
+        for r in rows.sort_values("id").itertuples(index=False):
+            small.insert(int(r.id), np.array([r.x1, r.y1, r.x2, r.y2]), r.w)
+        return _node_frame(int((rows if len(rows) else nodes)["level"].iloc[0]), small)
+
+    held = by_level(tree.filter("kind <> 'root'"))  # without the root no parent is null, and ids stay integers
+    return by_level(new).groupBy("level").cogroup(held.groupBy("level")).applyInPandas(run, NODE)
+
 
-    return by_level(new).groupBy("level").cogroup(by_level(held).groupBy("level")).applyInPandas(run, "level int, id long, parent_id long")
+def _node_frame(level: int, small: SmallTree) -> pd.DataFrame:
+    out = small.rows()
+    frame = pd.DataFrame([(level, *r) for r in out], columns=COLUMNS)
+    frame["parent_id"] = pd.array([r[1] for r in out], dtype="Int64")  # never by way of floats
+    return frame
 
 
-def build_fold(edges: DataFrame, delta: float = 0.6) -> DataFrame:
+def build_fold(edges: DataFrame, delta: float = 0.6, **options) -> DataFrame:
     """The tree of a small first batch: the rounds of :func:`build_tree` in one job, one group per level."""
     new = oriented(edges).select("level", "id", *ENDS, (F.col("w") if "w" in edges.columns else F.lit(1)).cast("double").alias("w"))
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("id")
-        level = int(rows["level"].iloc[0])
-        ids = rows["id"].astype("int64").tolist()
-        w = rows["w"].to_numpy(float)
-        sums = {i: np.append(e * k, k) for i, e, k in zip(ids, rows[list(ENDS)].to_numpy(float), w)}
-        low, kind, parent, tops = {i: i for i in ids}, {i: "leaf" for i in ids}, {}, list(ids)
-        for r in range(1, 60):
-            s = np.array([sums[t] for t in tops])
-            ends = s[:, :4] / s[:, 4:]
-            friends = {t: {tops[j] for j in np.flatnonzero(_compat(ends[i], ends) >= delta) if j != i} for i, t in enumerate(tops)}
-            groups: list[list[int]] = []
-            of: dict[int, int] = {}
-            for t in sorted(tops, key=lambda t: (-sums[t][4], t)):
-                g = next((g for g in sorted({of[f] for f in friends[t] if f in of}) if friends[t].issuperset(groups[g])), None)
-                if g is None and friends[t]:
-                    g = len(groups)
-                    groups.append([])
-                if g is not None:
-                    groups[g].append(t)
-                    of[t] = g
-            if not any(friends.values()):
-                break
-            grouped = set()
-            fresh = []
-            for members in groups:
-                if len(members) > 1:
-                    k = min(low[m] for m in members)
-                    node = -(k * 64 + r)
-                    sums[node], low[node], kind[node] = sum(sums[m] for m in members), k, "inner"
-                    parent |= {m: node for m in members}
-                    grouped.update(members)
-                    fresh.append(node)
-            tops = [t for t in tops if t not in grouped] + fresh
-        for t in tops:
-            if kind[t] == "leaf":
-                node = -(t * 64 + 63)
-                sums[node], kind[node], parent[t], parent[node] = sums[t], "replica", node, 0
-            else:
-                parent[t] = 0
-        sums[0], kind[0] = sum(sums[t] for t in tops), "root"
-        path: dict[int, list[int]] = {0: [0]}
-
-        def route(n: int) -> list[int]:
-            chain = []
-            while n not in path:
-                chain.append(n)
-                n = parent[n]
-            for c in reversed(chain):
-                path[c] = path[parent[c]] + [c]
-            return path[chain[0]] if chain else path[n]
-
-        out = [(level, n, parent.get(n), k, len(route(n)) - 1, route(n), *map(float, sums[n][:4]), int(sums[n][4])) for n, k in kind.items()]
-        frame = pd.DataFrame(out, columns=COLUMNS)
-        frame["parent_id"] = pd.array([x[2] for x in out], dtype="Int64")  # never by way of floats
-        return frame
+        small = SmallTree(delta, **options)
+        small.build(rows["id"].astype("int64").tolist(), rows[list(ENDS)].to_numpy(float), rows["w"].to_numpy(float))
+        return _node_frame(int(rows["level"].iloc[0]), small)
 
     return materialize(by_level(new).groupBy("level").applyInPandas(run, NODE), "tree")
 
@@ -337,20 +229,15 @@ def insert_edges(tree: DataFrame, edges: DataFrame, delta: float = 0.6, descent:
     bulk: all edges descend against the tree as it was; fold: one edge after the other in id order, in one task a
     level (batches and trees of the sizes that progressive slices have).
     """
+    if mode == "fold":
+        return materialize(insert_fold(tree, edges, delta), "tree")
     new = oriented(edges)
     leaves = leaves_of(edges)
     if tree.isEmpty():
         tree = materialize(leaves.select("level").distinct().select("level", F.lit(0).cast("long").alias("node_id"), F.lit(None).cast("long").alias("parent_id"), F.lit("root").alias("kind"), F.lit(0).alias("depth"), F.array(F.lit(0).cast("long")).alias("path"), *[F.lit(0.0).alias(c) for c in SUMS[:4]], F.lit(0).cast("long").alias("w")), "tree-root")
-    if mode == "fold":
-        at = materialize(insert_fold(tree, edges, delta), "insert-home")
-        founder = F.shiftright(-F.col("parent_id"), 6)
-        old = tree.select("level", F.col("node_id").alias("parent_id"))
-        home, seeds = at, at.join(old, ["level", "parent_id"], "left_anti").select("level", "id", founder.alias("founder"))
-        home = at.join(seeds.select("level", "id"), ["level", "id"], "left_anti").select("level", "id", "parent_id")
-    else:
-        home = materialize(descend(tree, new, delta, descent), "insert-home")
-        lonely = materialize(new.join(home, ["level", "id"], "left_anti").select("level", "id", *ENDS), "insert-lonely")
-        seeds = materialize(seed_groups(lonely, delta, block), "insert-seeds")
+    home = materialize(descend(tree, new, delta, descent), "insert-home")
+    lonely = materialize(new.join(home, ["level", "id"], "left_anti").select("level", "id", *ENDS), "insert-lonely")
+    seeds = materialize(seed_groups(lonely, delta, block), "insert-seeds")
     at_seed = seeds.select("level", "id", (-(F.col("founder") * 64 + 63)).alias("parent_id"))
     replicas = seeds.filter("id = founder").select("level", (-(F.col("id") * 64 + 63)).alias("node_id"), F.lit(0).cast("long").alias("parent_id"), F.lit("replica").alias("kind"), F.lit(1).alias("depth"))
     replicas = replicas.withColumn("path", F.array(F.lit(0).cast("long"), "node_id")).select("*", *[F.lit(0.0).alias(c) for c in SUMS[:4]], F.lit(0).cast("long").alias("w"))
@@ -375,15 +262,23 @@ def move_edges(tree: DataFrame, edges: DataFrame, delta: float = 0.6, **options)
     return insert_edges(delete_edges(tree, edges.select("level", "id")), edges, delta, **options)
 
 
-def compact_tree(tree: DataFrame, max_nodes: int) -> DataFrame:
-    """At most ``max_nodes`` nodes a level where cutting depth suffices: subtrees below the cut become weighted leaves."""
-    per = tree.groupBy("level", "depth").count()
-    from pyspark.sql import Window
+def compact_tree(tree: DataFrame, max_nodes: int, delta: float = 0.6) -> tuple[DataFrame, DataFrame]:
+    """(tree, merged): at most ``max_nodes`` (3 or more) nodes a level, by merging the closest siblings again and again.
+
+    Leaves are merged first, into leaves that carry the sum of their weights; ``merged`` (level, id, into) names
+    the leaf that stands for each one that is gone.  A level is one group.
+    """
 
-    upto = per.withColumn("n", F.sum("count").over(Window.partitionBy("level").orderBy("depth")))
-    cut = upto.filter((F.col("n") <= max_nodes) | (F.col("depth") <= 1)).groupBy("level").agg(F.max("depth").alias("cut"))
-    kept = tree.join(cut, "level").filter("depth <= cut")
-    return kept.withColumn("kind", F.when((F.col("depth") == F.col("cut")) & (F.col("depth") > 0), F.lit("leaf")).otherwise(F.col("kind"))).select(*COLUMNS)
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        small = SmallTree(delta)
+        small.load([tuple(r) for r in rows[["node_id", "parent_id", "kind", *SUMS]].itertuples(index=False)])
+        level, into = int(rows["level"].iloc[0]), small.compact(max_nodes)
+        out = _node_frame(level, small)
+        gone = pd.DataFrame({"level": level, "node_id": list(into), "parent_id": pd.array(list(into.values()), dtype="Int64"), "kind": "merged"})
+        return pd.concat([out, gone], ignore_index=True).astype({"depth": "Int64", "w": "Int64"})
+
+    both = materialize(by_level(tree.filter("kind <> 'root'")).groupBy("level").applyInPandas(run, NODE), "tree-compact")
+    return both.filter("kind <> 'merged'"), both.filter("kind = 'merged'").select("level", F.col("node_id").alias("id"), F.col("parent_id").alias("into"))
 
 
 def tree_stats(tree: DataFrame, delta: float = 0.6) -> DataFrame:

@@ -487,7 +487,7 @@ def tree_shape(spark, sf_dir):
 @query
 def tree_compact(spark, sf_dir):
     t = tree.build_tree(_few(spark, sf_dir), DELTA)
-    return tree.compact_tree(t, 200).groupBy("level").agg(F.count(F.lit(1)).alias("nodes"), F.sum(F.when(F.col("kind") == "leaf", F.col("w"))).alias("w"))
+    return tree.compact_tree(t, 200)[0].groupBy("level").agg(F.count(F.lit(1)).alias("nodes"), F.sum(F.when(F.col("kind") == "leaf", F.col("w"))).alias("w"))
 
 
 @query

@@ -1,28 +1,40 @@
-"""The progressive session: slice, cluster, bundle, repair, emit - batch by batch, for all levels at once."""
+"""The progressive session: slice, cluster, bundle, repair, emit - batch by batch, for all levels at once.
+
+Two engines give a batch.  ``bulk`` is joins and aggregations for slices of any size; centres stand still within a round.
+``fold`` applies the sequential rules, one task a level and one job a batch, for slices of some thousand edges; centres move
+after every edge, or only between batches with ``freeze``, which is what ``bulk`` computes.  The engine is always named: no
+size decides it.
+
+State lies in the shared folder by batch number.  A batch counts once its commit file is there, so a session
+that is opened again under the same root goes on behind its last whole batch, and a batch that is run again changes nothing.
+"""
 
 from __future__ import annotations
 
+import json
 import time
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from datetime import datetime
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import integration
 from ..operators.bundling import full, incremental, tree
-from ..operators.clustering import bulk, common, fold, state
-from ..operators.request import Request, run_request, slice_predicate
-from ..storage import materialize
+from ..operators.clustering import bulk, common
+from ..operators.request import Request, RhythmSlicer, run_request, slice_predicate
+from ..storage import materialize, read_texts, scratch_path, write_text
+from . import level_step
+from .measures import MEASURE
 
 
 @dataclass(frozen=True)
 class Config:
     """clusterer: nearest or edge_aware; bundler: full, tree or none.  The baseline is nearest + full, the proposal edge_aware + tree.
 
-    engine: "bulk" (joins and aggregations, for any size), "fold" (the exact sequential rules, one task a level), or
-    "auto": fold while batch and state together have at most ``fold_rows`` rows over all levels.
+    strict, max_children, max_depth and max_nodes are options of the fold engine's tree.
     """
 
     clusterer: str = "edge_aware"
@@ -31,101 +43,219 @@ class Config:
     delta: float = 0.6
     match: str = "cell_pair"
     rounds: int = 1
-    engine: str = "auto"
-    fold_rows: int = 60_000
+    engine: str = "fold"
+    freeze: bool = False
     update: str = "eager"
     render: str = "layers"
     m: int = 8
     iters: int = 10
     step: float = 0.04
+    strict: bool = False
+    max_children: int | None = None
+    max_depth: int | None = None
+    max_nodes: int | None = None
+
+    @property
+    def method(self) -> str:
+        return f"{self.clusterer}+{self.bundler}"
+
+    def rules(self) -> level_step.Rules:
+        return level_step.Rules(self.clusterer, self.bundler, self.delta, self.update, self.render, self.m, self.iters, self.step, self.freeze, self.strict, self.max_children, self.max_depth, self.max_nodes)
 
 
 @dataclass
 class BatchResult:
+    """Frames over the state after the batch; ``curves`` and ``ops`` are the batch's own."""
+
     batch_no: int
     clusters: DataFrame
     super_edges: DataFrame
     curves: DataFrame
     ops: DataFrame
+    drawn: DataFrame
+    tree: DataFrame
+    seconds: float
     measures: list[tuple]
 
 
 class ProgressiveSession:
-    """State tables live in shared storage and are replaced batch by batch, so a batch can be run again."""
+    """A session under ``root`` (a folder of its own in the shared storage unless named)."""
 
-    def __init__(self, spark: SparkSession, config: Config = Config(), name: str = "session"):
+    def __init__(self, spark: SparkSession, config: Config = Config(), name: str = "session", root: str | None = None):
+        if config.engine not in ("fold", "bulk"):
+            raise ValueError(f"unknown engine {config.engine!r}")
         self.spark, self.config, self.name = spark, config, name
+        self.root = (root or scratch_path(spark, name)).rstrip("/")
         self.levels = common.levels_table(spark, config.levels)
-        self.clusters, self.super_edges = common.empty_state(spark)
-        self.tree = tree.empty_tree(spark)
-        self.drawn: DataFrame | None = None
-        self.batch_no = 0
         self.stopped = False
-        self.state_rows = 0  # raw edges so far: a bound of clusters and super edges
+        self.commits: dict[int, dict] = {}
+        for text in read_texts(spark, f"{self.root}/commits").values():
+            commit = json.loads(text)
+            if commit["config"] != repr(config):
+                raise ValueError(f"{self.root} holds a session with other settings")
+            self.commits[commit["batch_no"]] = commit
+
+    @property
+    def batch_no(self) -> int:
+        """The last whole batch."""
+        return max(self.commits, default=0)
 
     def stop(self) -> None:
         """No further batch; all results so far stay valid."""
         self.stopped = True
 
-    def simplify_batch(self, batch: DataFrame) -> BatchResult:
-        """One batch of edges through clustering, tree refresh, bundling and layers."""
-        cfg, clock, spent = self.config, time.monotonic, []
-        self.batch_no += 1
+    def simplify_batch(self, batch: DataFrame, number: int | None = None) -> BatchResult:
+        """One batch of edges through clustering, tree refresh, bundling and layers.
+
+        A number that was committed before is not run again: its result is given as it is.
+        """
+        number = self.batch_no + 1 if number is None else number
+        if number not in self.commits:
+            if number <= self.batch_no:
+                raise ValueError(f"batch {number} comes before the last whole batch {self.batch_no}")
+            began = time.monotonic()
+            commit = self._fold(batch, number) if self.config.engine == "fold" else self._bulk(batch, number)
+            commit |= {"batch_no": number, "config": repr(self.config), "seconds": time.monotonic() - began}
+            write_text(self.spark, f"{self.root}/commits/{number:09d}", json.dumps(commit))
+            self.commits[number] = commit
+        return self.result(number)
+
+    def result(self, number: int) -> BatchResult:
+        """What a committed batch left."""
+        commit = self.commits[number]
+        spent = [(self.name, self.config.method, -1, number, step, "seconds", float(s)) for step, s in commit.get("steps", {}).items()]
+        read = self._fold_frames if self.config.engine == "fold" else self._bulk_frames
+        clusters, super_edges, curves, ops, drawn, nodes = read(commit)
+        return BatchResult(number, clusters, super_edges, curves, ops, drawn, nodes, commit["seconds"], spent)
+
+    def run(self, edges: DataFrame, request: Request, slices: Iterable[tuple[datetime, datetime]], limit_batches: int | None = None) -> Iterator[BatchResult]:
+        """A batch per slice; the consumer may stop at any time.  Slices that were committed before are not run again."""
+        for k, (lo, hi) in enumerate(slices, 1):
+            if self.stopped or (limit_batches is not None and k > limit_batches):
+                return
+            yield self.simplify_batch(run_request(edges.filter(slice_predicate("t", lo, hi)), request), k)
+
+    def run_rhythm(self, edges: DataFrame, request: Request, slicer: RhythmSlicer, cost: str = "seconds", limit_batches: int | None = None) -> Iterator[BatchResult]:
+        """A batch per slice whose width keeps its cost at the slicer's rhythm.
+
+        cost: "seconds" of the whole batch, or "rows" of its answer, which is the same on every run.  Costs are
+        committed with their batch, so a session that is opened again continues with the same widths.
+        """
+        k = 0
+        while (span := slicer.next()) is not None and not self.stopped and (limit_batches is None or k < limit_batches):
+            k += 1
+            result = self.simplify_batch(run_request(edges.filter(slice_predicate("t", *span)), request), k)
+            spent = result.seconds if cost == "seconds" else float(self._rows(k))
+            slicer.record(spent)
+            yield result
+
+    def _rows(self, number: int) -> int:
+        commit = self.commits[number]
+        if "rows" not in commit:
+            rows = self._kind(commit, "work").filter("label = 'query rows'").agg(F.max("n").alias("n")).first().n
+            commit["rows"] = int(rows or 0)
+        return commit["rows"]
+
+    def measures(self) -> DataFrame:
+        """MEASURE rows of all whole batches: counters and seconds by level and step, and seconds of the whole batch."""
+        rows = [m for n in sorted(self.commits) for m in self.result(n).measures]
+        rows += [(self.name, self.config.method, -1, n, "all", "batch_seconds", float(c["seconds"])) for n, c in sorted(self.commits.items())]
+        out = self.spark.createDataFrame(rows, MEASURE)
+        if self.config.engine == "fold":
+            for n in sorted(self.commits):
+                w = self._kind(self.commits[n], "work").select(F.lit(self.name).alias("run"), F.lit(self.config.method).alias("method"), "level", F.lit(n).alias("batch_no"), F.split("label", " ")[0].alias("step"), F.split("label", " ")[1].alias("metric"), F.col("n").cast("double").alias("value"))
+                seconds = F.col("metric") == "micros"
+                out = out.unionByName(w.withColumn("value", F.when(seconds, F.col("value") / 1e6).otherwise(F.col("value"))).withColumn("metric", F.when(seconds, F.lit("seconds")).otherwise(F.col("metric"))))
+        return out
+
+    # --- fold: one job a batch ---------------------------------------------------------------------------
+
+    def _fold(self, batch: DataFrame, number: int) -> dict:
+        rules = self.config.rules()
+        order = ["edge_id"] if rules.freeze or "t" not in batch.columns else ["t", "edge_id"]
+        # a row without an edge brings every level's radius, also where the batch is empty
+        rows = batch.select("edge_id", "x1", "y1", "x2", "y2", *[c for c in order if c != "edge_id"])
+        rows = rows.crossJoin(F.broadcast(self.levels)).unionByName(self.levels, allowMissingColumns=True)
+        last = self.batch_no
+        before = self._state(self.commits[last]).filter(F.col("kind").isin(*level_step.CARRIED)) if last else self.spark.createDataFrame([], level_step.STATE)
+
+        def run(new: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
+            edges = new[new["edge_id"].notna()].astype({"edge_id": "int64"}).sort_values(order)
+            return level_step.run_level(int(new["level"].iloc[0]), float(new["rho"].iloc[0]), edges, held, number, rules)
+
+        out = rows.groupBy("level").cogroup(before.groupBy("level")).applyInPandas(run, level_step.STATE)
+        path = f"{self.root}/state/{number:09d}"
+        out.write.mode("overwrite").parquet(path)
+        return {"path": path}
+
+    def _state(self, commit: dict) -> DataFrame:
+        return self.spark.read.schema(level_step.STATE).parquet(commit["path"])
+
+    def _kind(self, commit: dict, kind: str) -> DataFrame:
+        return self._state(commit).filter(F.col("kind") == kind)
+
+    def _fold_frames(self, commit: dict) -> tuple[DataFrame, ...]:
+        kind = lambda k: self._kind(commit, k)
+        clusters = kind("cluster").select("level", F.col("a").alias("cluster_id"), F.col("x1").alias("sx"), F.col("y1").alias("sy"), "n", F.col("m").alias("n_from"), F.col("o").alias("n_to"))
+        super_edges = kind("super").select("level", F.col("a").alias("c_lo"), F.col("b").alias("c_hi"), F.col("n").alias("w"), F.col("m").alias("w_fwd"), F.col("o").alias("w_rev"), F.col("c").cast("int").alias("batch_no"))
+        curves = kind("curve").select("level", F.col("a").alias("id"), "pts", F.col("n").cast("int").alias("batch_no"))
+        said = F.split("label", r"\|")
+        ops = kind("op").select("level", F.col("n").cast("int").alias("batch_no"), F.col("a").cast("int").alias("layer"), said[0].alias("op"), said[1].alias("reason"))
+        drawn = kind("drawn").select("level", F.col("a").alias("c_lo"), F.col("b").alias("c_hi"), F.col("c").alias("id"), F.col("o").cast("int").alias("batch_no"), "x1", "y1", "x2", "y2")
+        nodes = kind("node").select("level", F.col("a").alias("node_id"), F.when(F.col("label") != "root", F.col("b")).alias("parent_id"), F.col("label").alias("kind"), F.col("c").cast("int").alias("depth"), "path", *[F.col(c).alias(f"s{c}") for c in ("x1", "y1", "x2", "y2")], F.col("n").alias("w"))
+        return clusters, super_edges, curves, ops, drawn, nodes
+
+    # --- bulk: joins and aggregations ----------------------------------------------------------------------
+
+    def _bulk_frames(self, commit: dict) -> tuple[DataFrame, ...]:
+        read = lambda name: self.spark.read.parquet(f"{commit['path']}/{name}")
+        return tuple(read(name) for name in ("clusters", "super_edges", "curves", "ops", "drawn", "tree"))
+
+    def _bulk(self, batch: DataFrame, number: int) -> dict:
+        cfg, clock = self.config, time.monotonic
+        path = f"{self.root}/state/{number:09d}"
+
+        def keep(df: DataFrame, name: str) -> DataFrame:
+            df.write.mode("overwrite").parquet(f"{path}/{name}")
+            return self.spark.read.schema(df.schema).parquet(f"{path}/{name}")
+
         t0 = clock()
         batch = materialize(batch, "session-batch")
-        rows = batch.count()
-        self.state_rows += rows
         t1 = clock()
-        before = self.clusters
-        fold_now = cfg.engine == "fold" or (cfg.engine == "auto" and self.state_rows * len(cfg.levels) <= cfg.fold_rows)
-        if fold_now:
-            mine = materialize(fold.fold_batch(batch, self.clusters, self.super_edges, self.levels, cfg.clusterer), "session-assigned")
-            self.clusters = materialize(state.apply_cluster_deltas(self.clusters, state.cluster_deltas(mine, batch)), "session-clusters")
-            links = state.fold_super_edges(mine, self.batch_no).select(*self.super_edges.columns)
-            self.super_edges = materialize(state.apply_super_edge_deltas(self.super_edges, links), "session-super-edges")
+        first = not self.batch_no
+        if first:
+            (before, links), old_tree, old_drawn = common.empty_state(self.spark), tree.empty_tree(self.spark), None
         else:
-            _, self.clusters, self.super_edges = bulk.cluster_batch(batch, self.clusters, self.super_edges, self.levels, cfg.clusterer, cfg.match, self.batch_no, rounds=cfg.rounds)
+            before, links, _, _, old_drawn, old_tree = self._bulk_frames(self.commits[self.batch_no])
+        _, clusters, super_edges = bulk.cluster_batch(batch, before, links, self.levels, cfg.clusterer, cfg.match, number, rounds=cfg.rounds)
+        clusters, super_edges = keep(clusters, "clusters"), keep(super_edges, "super_edges")
         t2 = clock()
-        now = materialize(integration.drawn_at_centres(self.super_edges, self.clusters), "session-drawn")
-        if self.drawn is None:
-            affected = now.limit(0)
+        now = materialize(integration.drawn_at_centres(super_edges, clusters), "session-drawn")
+        if first:
+            affected, changed = now.limit(0), now
         else:
-            hit = integration.affected_relaxed(self.drawn, self.clusters, self.levels) if cfg.update == "relaxed" else integration.affected_eager(self.drawn, integration.moved_clusters(before, self.clusters))
+            hit = integration.affected_relaxed(old_drawn, clusters, self.levels) if cfg.update == "relaxed" else integration.affected_eager(old_drawn, integration.moved_clusters(before, clusters))
             affected = materialize(hit, "session-affected")
-        new = now if self.drawn is None else now.join(self.drawn.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_anti")
-        again = now.join(affected.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_semi")
-        changed = materialize(new.unionByName(again), "session-changed")
+            new = now.join(old_drawn.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_anti")
+            again = now.join(affected.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_semi")
+            changed = materialize(new.unionByName(again), "session-changed")
         edges = changed.select("level", "id", "x1", "y1", "x2", "y2")
+        nodes = old_tree
         if cfg.bundler == "tree":
-            if self.drawn is None:
-                self.tree = tree.build_fold(edges, cfg.delta) if fold_now else tree.build_tree(edges, cfg.delta)
+            if first:
+                nodes = tree.build_tree(edges, cfg.delta)
             else:
-                kept_tree = tree.delete_edges(self.tree, affected.select("level", "id"))
-                self.tree = tree.insert_edges(kept_tree, edges, cfg.delta, mode="fold" if fold_now else "bulk")
-            curves = incremental.bundle_incremental(self.tree, edges.select("level", "id"), m=cfg.m, iters=cfg.iters, step=cfg.step).select("level", "id", "pts")
+                nodes = tree.insert_edges(tree.delete_edges(old_tree, affected.select("level", "id")), edges, cfg.delta)
+            curves = incremental.bundle_incremental(nodes, edges.select("level", "id"), m=cfg.m, iters=cfg.iters, step=cfg.step).select("level", "id", "pts")
         elif cfg.bundler == "full":
-            parts = [full.bundle_full(now.filter(F.col("level") == z), cfg.delta, cfg.m, cfg.iters, cfg.step).withColumn("level", F.lit(z)) for z in sorted(cfg.levels)]
-            curves = parts[0]
-            for p in parts[1:]:
-                curves = curves.unionByName(p)
-            curves = curves.select("level", "id", "pts")
+            curves = full.bundle_full(now.select("level", "id", "x1", "y1", "x2", "y2"), cfg.delta, cfg.m, cfg.iters, cfg.step, by=("level",))
         else:
-            curves = full.straight(edges.select("id", "x1", "y1", "x2", "y2"), cfg.m).select("id", "pts").join(edges.select("level", "id"), "id").select("level", "id", "pts")
-        curves = materialize(curves.withColumn("batch_no", F.lit(self.batch_no)), "session-curves")
+            curves = full.straight(edges.select("level", "id", "x1", "y1", "x2", "y2"), cfg.m, ("level",)).select("level", "id", "pts")
+        keep(nodes, "tree")
+        keep(curves.withColumn("batch_no", F.lit(number)), "curves")
         t3 = clock()
-        ops = materialize(integration.layer_ops(affected, self.batch_no, cfg.render, now), "session-ops")
+        keep(integration.layer_ops(affected, number, cfg.render, now), "ops")
         # relaxed mode leaves unaffected edges where they were drawn
-        kept = now if cfg.update != "relaxed" or self.drawn is None else self.drawn.join(changed.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_anti").unionByName(changed)
-        self.drawn = materialize(kept, "session-drawn")
-        method = f"{cfg.clusterer}+{cfg.bundler}"
-        for step, s in (("query", t1 - t0), ("cluster", t2 - t1), ("bundle", t3 - t2), ("emit", clock() - t3)):
-            spent.append((self.name, method, -1, self.batch_no, step, "seconds", float(s)))
-        spent.append((self.name, method, -1, self.batch_no, "query", "rows", float(rows)))
-        return BatchResult(self.batch_no, self.clusters, self.super_edges, curves, ops, spent)
-
-    def run(self, edges: DataFrame, request: Request, slices: Iterable[tuple[datetime, datetime]], limit_batches: int | None = None) -> Iterator[BatchResult]:
-        """A batch per slice; the consumer may stop at any time."""
-        for lo, hi in slices:
-            if self.stopped or (limit_batches is not None and self.batch_no >= limit_batches):
-                return
-            yield self.simplify_batch(run_request(edges.filter(slice_predicate("t", lo, hi)), request))
+        drawn = now if cfg.update != "relaxed" or first else old_drawn.join(changed.select("level", "c_lo", "c_hi"), ["level", "c_lo", "c_hi"], "left_anti").unionByName(changed)
+        keep(drawn, "drawn")
+        return {"path": path, "steps": {"query": t1 - t0, "cluster": t2 - t1, "bundle": t3 - t2, "emit": clock() - t3}}

@@ -69,6 +69,33 @@ def scratch_scope() -> Iterator[None]:
         discard(*made)
 
 
+def write_text(spark: SparkSession, path: str, text: str) -> None:
+    """A small file that appears whole or not at all (written aside, then renamed)."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    aside, at = jvm.org.apache.hadoop.fs.Path(f"{path}.tmp"), jvm.org.apache.hadoop.fs.Path(path)
+    fs = at.getFileSystem(conf)
+    out = fs.create(aside, True)
+    out.write(bytearray(text.encode()))
+    out.close()
+    fs.delete(at, False)
+    fs.rename(aside, at)
+
+
+def read_texts(spark: SparkSession, folder: str) -> dict[str, str]:
+    """Name and text of the small files of a folder (none if it isn't there)."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    at = jvm.org.apache.hadoop.fs.Path(folder)
+    fs = at.getFileSystem(conf)
+    out = {}
+    for f in fs.listStatus(at) if fs.exists(at) else ():
+        name = f.getPath().getName()
+        if f.isFile() and not name.endswith(".tmp"):
+            stream = fs.open(f.getPath())
+            out[name] = bytes(jvm.org.apache.commons.io.IOUtils.toByteArray(stream)).decode()
+            stream.close()
+    return out
+
+
 def rounds(most: int | None, what: str) -> Iterator[int]:
     """0, 1, ... for a loop that breaks when it has finished; past ``most`` rounds (None: no limit) it raises."""
     for r in itertools.count():

@@ -24,15 +24,14 @@ def read_slices(spark: SparkSession, path: str, schema) -> DataFrame:
 def run_session(stream: DataFrame, session: ProgressiveSession, checkpoint: str | None = None) -> list:
     """Feeds every micro-batch of edges to the session and waits until the input is used up.  Returns the results.
 
-    A micro-batch that is run again after a failure is recognised by its number and skipped.
+    A micro-batch that was committed before a failure is recognised by its number and skipped, also by a session that was
+    opened again under the same root.
     """
-    out, done = [], set()
+    out = []
 
     def on_batch(batch: DataFrame, number: int) -> None:
-        if number in done or batch.isEmpty():
-            return
-        out.append(session.simplify_batch(batch))
-        done.add(number)
+        if number + 1 not in session.commits and not batch.isEmpty():
+            out.append(session.simplify_batch(batch, number + 1))
 
     spark = stream.sparkSession
     query = stream.writeStream.foreachBatch(on_batch).option("checkpointLocation", checkpoint or scratch_path(spark, "stream")).trigger(availableNow=True).start()

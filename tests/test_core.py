@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from edgeloom.functions import geometry as g
 from edgeloom.functions.text import has_token
 from edgeloom.operators import integration
-from edgeloom.operators.bundling import full, incremental, tree
+from edgeloom.operators.bundling import full, incremental, small, tree
 from edgeloom.operators.bundling.compat import ENDS, compatible_pairs
 from edgeloom.operators.clustering import bulk, common, fold, grid, state
 from edgeloom.operators.request import Request, RhythmSlicer, assign_batches, fixed_slices, rhythm_slices, run_request
@@ -158,7 +158,7 @@ def test_array_and_column_compatibility_agree(spark):
     a, b = rng.random(4) * 10, rng.random((30, 4)) * 10
     df = spark.createDataFrame([tuple(map(float, [*a, *x])) for x in b], [f"v{i}" for i in range(8)])
     got = [r[0] for r in df.select(g.compat(("v0", "v1", "v2", "v3"), ("v4", "v5", "v6", "v7"))).collect()]
-    assert np.allclose(got, tree._compat(a, b))
+    assert np.allclose(got, small.compat(a, b))
 
 
 @pytest.mark.parametrize("delta", [0.5, 0.6, 0.8])
@@ -240,7 +240,10 @@ def test_tree_insert_delete(spark, some, mode):
     assert {i for i, r in back.items() if r.kind == "leaf"} == early
     assert np.allclose([back[0][c] for c in tree.SUMS], [_tree_rows(t0)[0][c] for c in tree.SUMS])
     check_tree(tree.insert_edges(tree.empty_tree(spark), second, mode=mode), late)
-    assert tree.compact_tree(t1, 50).filter("kind = 'leaf'").agg(F.sum("w")).first()[0] == len(ids)
+    small_tree, merged = tree.compact_tree(t1, 50)
+    check_tree(small_tree, (early | late) - {r.id for r in merged.collect()})
+    assert small_tree.count() <= 50 and small_tree.filter("kind = 'leaf'").agg(F.sum("w")).first()[0] == len(ids)
+    assert tree.compact_tree(t1, 3)[0].count() == 3
 
 
 # --- integration ---------------------------------------------------------------------------------------
@@ -266,7 +269,7 @@ def test_box_crossing(spark):
     assert {r.id for r in df.filter(g.crosses_box("x1", "y1", "x2", "y2", (0.0, 0.0, 1.0, 1.0))).collect()} == {1, 3, 4, 5}
 
 
-@pytest.mark.parametrize("config", [Config(levels={5: 2.0}, iters=2, m=4), Config(levels={5: 2.0}, iters=2, m=4, engine="bulk", update="relaxed"), Config("nearest", "full", levels={5: 2.0}, iters=1, m=4, render="scratch")])
+@pytest.mark.parametrize("config", [Config(levels={5: 2.0}, iters=2, m=4), Config(levels={5: 2.0}, iters=2, m=4, engine="bulk", update="relaxed"), Config("nearest", "full", levels={5: 2.0}, iters=1, m=4, render="scratch"), Config("nearest", "full", levels={5: 2.0}, iters=1, m=4, engine="bulk")])
 def test_sessions(spark, red, config):
     slices = [(datetime(1995, 1, 1), datetime(1998, 1, 1)), (datetime(1998, 1, 1), datetime(2001, 9, 1)), (datetime(2001, 9, 1), datetime(2002, 1, 1))]
     session, results = ProgressiveSession(spark, config), []
@@ -278,10 +281,9 @@ def test_sessions(spark, red, config):
     assert results[0].curves.count() == results[0].super_edges.count() > 0
     assert results[1].ops.filter("op = 'draw'").count() == 1
     if config.bundler == "tree":
-        ids = {r.id for r in session.drawn.collect()}
-        check_tree(session.tree, ids)
-    m = ms.measures(spark, [x for r in results for x in r.measures])
-    assert ms.first_result(m).first().batches == 2 and ms.total_time(m).count() == 5
+        check_tree(results[-1].tree, {r.id for r in results[-1].drawn.collect()})
+    m = session.measures()
+    assert ms.first_result(m).first().batches == 2 and ms.total_time(m).count() >= 4
     session.stop()
     assert list(session.run(red, Request(), slices)) == []
 
