@@ -218,6 +218,8 @@ class SmallTree:
         at, sums = self.home(e), np.append(e * w, w)
         if at == PSEUDO_ROOT:
             at = -(leaf * 64 + 63)
+            while at in self.parent:  # the edge's earlier replica, kept by other leaves
+                at += 1
             self.add(at, 0, np.zeros(5), "replica")
         self.put_leaf(leaf, at, sums)
         self.shift(at, sums)

@@ -2,7 +2,7 @@
 
 NODE: level, node_id, parent_id, kind (root, inner, replica, leaf), depth, path, sx1, sy1, sx2, sy2, w.
 A leaf's id is its edge's (0 < id < 2**56).  A node made over leaves whose smallest id is k in round r is
--(64 k + r), a replica is -(64 k + 63), the pseudo-root is 0; ids never depend on partitioning.
+-(64 k + r), a replica is -(64 k + 63) (or the next lower number that is free), the pseudo-root is 0; ids never depend on partitioning.
 """
 
 from __future__ import annotations
@@ -238,8 +238,14 @@ def insert_edges(tree: DataFrame, edges: DataFrame, delta: float = 0.6, descent:
     home = materialize(descend(tree, new, delta, descent), "insert-home")
     lonely = materialize(new.join(home, ["level", "id"], "left_anti").select("level", "id", *ENDS), "insert-lonely")
     seeds = materialize(seed_groups(lonely, delta, block), "insert-seeds")
-    at_seed = seeds.select("level", "id", (-(F.col("founder") * 64 + 63)).alias("parent_id"))
-    replicas = seeds.filter("id = founder").select("level", (-(F.col("id") * 64 + 63)).alias("node_id"), F.lit(0).cast("long").alias("parent_id"), F.lit("replica").alias("kind"), F.lit(1).alias("depth"))
+    # an edge's earlier replica may still hold other leaves: a new one takes the highest number that is free
+    used = tree.filter("node_id < 0").select("level", F.shiftright(-F.col("node_id"), 6).alias("founder"), F.pmod(-F.col("node_id"), F.lit(64)).cast("int").alias("turn"))
+    used = used.join(seeds.select("level", "founder").distinct(), ["level", "founder"]).groupBy("level", "founder").agg(F.collect_set("turn").alias("used"))
+    free = F.array_except(F.sequence(F.lit(63), F.lit(32), F.lit(-1)), F.coalesce("used", F.array().cast("array<int>")))
+    turn = F.when(F.size(free) > 0, F.get(free, F.lit(0))).otherwise(F.raise_error(F.lit("an edge has too many replicas")).cast("int"))
+    seeds = materialize(seeds.join(used, ["level", "founder"], "left").select("level", "id", "founder", (-(F.col("founder") * 64 + turn)).alias("parent_id")), "insert-replicas")
+    at_seed = seeds.select("level", "id", "parent_id")
+    replicas = seeds.filter("id = founder").select("level", F.col("parent_id").alias("node_id"), F.lit(0).cast("long").alias("parent_id"), F.lit("replica").alias("kind"), F.lit(1).alias("depth"))
     replicas = replicas.withColumn("path", F.array(F.lit(0).cast("long"), "node_id")).select("*", *[F.lit(0.0).alias(c) for c in SUMS[:4]], F.lit(0).cast("long").alias("w"))
     grown = materialize(tree.unionByName(replicas.select(*COLUMNS)), "insert-grown")
     placed = leaves.join(home.unionByName(at_seed).withColumnRenamed("id", "node_id"), ["level", "node_id"])

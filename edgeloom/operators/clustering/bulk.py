@@ -183,9 +183,11 @@ def cluster_hierarchical(batch: DataFrame, levels: dict[int, float], rule: str =
     edges, out_c, out_s = batch.select("edge_id", "x1", "y1", "x2", "y2"), None, None
     for z in sorted(levels, reverse=True):
         table = common.levels_table(spark, {z: levels[z]})
-        _, c, s = cluster_batch(edges, *common.empty_state(spark), table, rule)
+        done, c, s = cluster_batch(edges, *common.empty_state(spark), table, rule)
         out_c, out_s = (c, s) if out_c is None else (out_c.unionByName(c), out_s.unionByName(s))
         ctr = common.centres(c)
         lo, hi = ctr.select(F.col("cluster_id").alias("c_lo"), F.col("cx").alias("x1"), F.col("cy").alias("y1")), ctr.select(F.col("cluster_id").alias("c_hi"), F.col("cx").alias("x2"), F.col("cy").alias("y2"))
-        edges = materialize(s.join(lo, "c_lo").join(hi, "c_hi").select(F.pmod(F.xxhash64("c_lo", "c_hi"), F.lit(1 << 60)).alias("edge_id"), "x1", "y1", "x2", "y2"), "hierarchy-edges")
+        # a super edge goes on under the smallest id of the edges in it
+        first = done.filter("how <> 'short' AND c_l <> c_r").groupBy(F.least("c_l", "c_r").alias("c_lo"), F.greatest("c_l", "c_r").alias("c_hi")).agg(F.min("edge_id").alias("edge_id"))
+        edges = materialize(first.join(lo, "c_lo").join(hi, "c_hi").select("edge_id", "x1", "y1", "x2", "y2"), "hierarchy-edges")
     return out_c, out_s

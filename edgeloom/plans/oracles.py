@@ -151,8 +151,12 @@ def _tree_bundle(m: int, iters: int, step: float, clamp: bool) -> str:
     return f"WITH {FEW}, {PROXY}, {', '.join(out)} SELECT id, i::BIGINT AS i, round(x, 6) AS x, round(y, 6) AS y FROM c{iters}"
 
 
-def _fold(rule: str, freeze: bool, order: str) -> str:
-    """The sequential rules as a recursion over edges in order; the state is a list of clusters and one of pairs."""
+def _fold(rule: str, freeze: bool, order: str, batch: str = "1", source: str = "red", held: tuple[str, str] | None = None) -> str:
+    """The sequential rules as a recursion over edges in order; the state is a list of clusters and one of pairs.
+
+    ``batch`` is an edge's batch number, by which edges are ordered first; frozen centres move between batches.
+    ``held``: clusters and pairs to begin with, as lists per level; pairs are then never added.
+    """
     near = lambda x, y: f"list_filter(cl, lambda c: (c.cx - {x}) * (c.cx - {x}) + (c.cy - {y}) * (c.cy - {y}) <= r2)"
     seek = lambda v, x, y: f"list_sort(list_transform({v}, lambda c: {{'d': (c.cx - {x}) * (c.cx - {x}) + (c.cy - {y}) * (c.cy - {y}), 'id': c.id}}))"
     new = lambda i, x, y: f"[{{'id': {i}, 'cx': {x}, 'cy': {y}, 'sx': 0.0::DOUBLE, 'sy': 0.0::DOUBLE, 'n': 0::BIGINT}}]"
@@ -160,12 +164,12 @@ def _fold(rule: str, freeze: bool, order: str) -> str:
     put = lambda v, i, x, y: f"list_transform({v}, lambda c: CASE WHEN c.id = {i} THEN {{'id': c.id, 'cx': {centre('c.cx', 'c.sx', x)}, 'cy': {centre('c.cy', 'c.sy', y)}, 'sx': c.sx + {x}, 'sy': c.sy + {y}, 'n': c.n + 1}} ELSE c END)"
     match = "list_sort(list_filter(flatten(list_transform(ls, lambda a: list_transform(rs, lambda b: {'s': a.d + b.d, 'lo': least(a.id, b.id), 'hi': greatest(a.id, b.id), 'l': a.id, 'r': b.id}))), lambda p: p.lo <> p.hi AND list_contains(links, {'lo': p.lo, 'hi': p.hi})))[1]" if rule == "edge_aware" else "NULL::STRUCT(s DOUBLE, lo BIGINT, hi BIGINT, l BIGINT, r BIGINT)"
     return f"""ord AS (SELECT level, rho * rho AS r2, edge_id, x1, y1, x2, y2, (x1 + x2) / 2 AS mx, (y1 + y2) / 2 AS my, (x1 - x2) * (x1 - x2) + (y1 - y2) * (y1 - y2) <= rho * rho AS short,
-    row_number() OVER (PARTITION BY level ORDER BY {order}) AS k FROM red, lev),
+    ({batch})::BIGINT AS bt, row_number() OVER (PARTITION BY level ORDER BY ({batch})::BIGINT, {order}) AS k FROM {source}, lev),
 fold AS (
-  SELECT level, 0::BIGINT AS k, []::STRUCT(id BIGINT, cx DOUBLE, cy DOUBLE, sx DOUBLE, sy DOUBLE, n BIGINT)[] AS cl, []::STRUCT(lo BIGINT, hi BIGINT)[] AS links, NULL::BIGINT AS edge_id, NULL::BIGINT AS c_l, NULL::BIGINT AS c_r, NULL::VARCHAR AS how FROM lev
+  SELECT level, 0::BIGINT AS bt, 0::BIGINT AS k, {held[0] if held else '[]'}::STRUCT(id BIGINT, cx DOUBLE, cy DOUBLE, sx DOUBLE, sy DOUBLE, n BIGINT)[] AS cl, {held[1] if held else '[]'}::STRUCT(lo BIGINT, hi BIGINT)[] AS links, NULL::BIGINT AS edge_id, NULL::BIGINT AS c_l, NULL::BIGINT AS c_r, NULL::VARCHAR AS how FROM lev
   UNION ALL
-  SELECT level, k, CASE WHEN short THEN {put('cl2', 'l', 'mx', 'my')} ELSE {put(put('cl2', 'l', 'x1', 'y1'), 'r', 'x2', 'y2')} END,
-    CASE WHEN short OR l = r OR list_contains(links, {{'lo': least(l, r), 'hi': greatest(l, r)}}) THEN links ELSE list_append(links, {{'lo': least(l, r), 'hi': greatest(l, r)}}) END,
+  SELECT level, bt, k, CASE WHEN short THEN {put('cl2', 'l', 'mx', 'my')} ELSE {put(put('cl2', 'l', 'x1', 'y1'), 'r', 'x2', 'y2')} END,
+    CASE WHEN {'true' if held else 'false'} OR short OR l = r OR list_contains(links, {{'lo': least(l, r), 'hi': greatest(l, r)}}) THEN links ELSE list_append(links, {{'lo': least(l, r), 'hi': greatest(l, r)}}) END,
     edge_id, l, r, CASE WHEN short THEN 'short' WHEN m IS NOT NULL THEN 'matched' WHEN l = r THEN 'absorbed' ELSE 'nearest' END
   FROM (SELECT *, CASE WHEN short THEN ms[1].id WHEN m IS NOT NULL THEN m.l ELSE ls[1].id END AS l, CASE WHEN short THEN ms[1].id WHEN m IS NOT NULL THEN m.r ELSE rs[1].id END AS r FROM (
     SELECT *, CASE WHEN short THEN NULL ELSE {match} END AS m FROM (
@@ -173,7 +177,55 @@ fold AS (
         SELECT *, CASE WHEN short THEN CASE WHEN len({near('mx', 'my')}) = 0 THEN list_concat(cl, {new('edge_id * 4 + 2', 'mx', 'my')}) ELSE cl END
                   ELSE CASE WHEN len({near('x2', 'y2').replace('list_filter(cl,', 'list_filter(cl1,')}) = 0 THEN list_concat(cl1, {new('edge_id * 4 + 1', 'x2', 'y2')}) ELSE cl1 END END AS cl2 FROM (
           SELECT o.*, cl, links, CASE WHEN NOT short AND len({near('x1', 'y1')}) = 0 THEN list_concat(cl, {new('o.edge_id * 4', 'x1', 'y1')}) ELSE cl END AS cl1
-          FROM fold f JOIN ord o ON o.level = f.level AND o.k = f.k + 1))))))"""
+          FROM ord o JOIN {_between(freeze)} f ON o.level = f.level AND o.k = f.k + 1))))))"""
+
+
+def _between(freeze: bool) -> str:
+    """The state as the next edge meets it: frozen centres are taken anew where a batch begins."""
+    if not freeze:
+        return "fold"
+    return "(SELECT f.level, f.k, links, CASE WHEN n.bt <> f.bt THEN list_transform(cl, lambda c: {'id': c.id, 'cx': c.sx / c.n, 'cy': c.sy / c.n, 'sx': c.sx, 'sy': c.sy, 'n': c.n}) ELSE cl END AS cl FROM fold f JOIN ord n ON n.level = f.level AND n.k = f.k + 1)"
+
+
+def _yearly(years: int) -> str:
+    """Batch numbers of slices of so many years from the first on."""
+    return f"(year(t) - 1995) // {years} + 1"
+
+
+def _half_years(halves: int) -> str:
+    return f"((year(t) - 1995) * 2 + (month(t) - 1) // 6) // {halves} + 1"
+
+
+def _session(rule: str = "edge_aware", batch: str = "1", levels: tuple[int, ...] = (4, 5), freeze: bool = False, cond: str = RED_BOLT, order: str = "", base: str = "") -> str:
+    """State after each batch: centres (ctr), drawn super edges (now), clusters that moved (mv), edges to draw again (chg)."""
+    return f"""{base or f'{TRADE}, {_red(cond)}'}, {_levels(*levels)}, {_fold(rule, freeze, order or ('edge_id' if freeze else 't, edge_id'), batch)},
+fin AS (SELECT level, bt AS b, unnest(cl) AS c FROM (SELECT level, bt, cl FROM fold WHERE k > 0 QUALIFY row_number() OVER (PARTITION BY level, bt ORDER BY k DESC) = 1)),
+ctr AS (SELECT level, b, c.id AS id, c.sx / c.n AS cx, c.sy / c.n AS cy, c.n AS n FROM fin),
+lk AS (SELECT level, bt AS b, least(c_l, c_r) AS lo, greatest(c_l, c_r) AS hi FROM fold WHERE k > 0 AND how <> 'short' AND c_l <> c_r),
+fb AS (SELECT level, lo, hi, min(b) AS b0 FROM lk GROUP BY ALL),
+bs AS (SELECT DISTINCT bt AS b FROM ord),
+wt AS (SELECT bs.b, level, lo, hi, count(*) AS w FROM bs JOIN lk ON lk.b <= bs.b GROUP BY ALL),
+now AS (SELECT wt.b, wt.level, wt.lo, wt.hi, b0, w, p.cx AS x1, p.cy AS y1, q.cx AS x2, q.cy AS y2 FROM wt JOIN fb ON fb.level = wt.level AND fb.lo = wt.lo AND fb.hi = wt.hi
+  JOIN ctr p ON p.level = wt.level AND p.b = wt.b AND p.id = wt.lo JOIN ctr q ON q.level = wt.level AND q.b = wt.b AND q.id = wt.hi),
+mv AS (SELECT n.level, n.b, n.id FROM ctr n JOIN ctr p ON p.level = n.level AND p.b = n.b - 1 AND p.id = n.id WHERE n.cx <> p.cx OR n.cy <> p.cy),
+chg AS (SELECT *, b0 < b AND (EXISTS (FROM mv WHERE mv.level = now.level AND mv.b = now.b AND mv.id = now.lo) OR EXISTS (FROM mv WHERE mv.level = now.level AND mv.b = now.b AND mv.id = now.hi)) AS hit FROM now)"""
+
+
+SHOWN = "b AS batch_no, level, lo AS c_lo, hi AS c_hi, w, round(x1, 6) AS x1, round(y1, 6) AS y1, round(x2, 6) AS x2, round(y2, 6) AS y2"
+
+
+def _session_rows(curve: str = "b0 = b OR hit", **options) -> str:
+    return f"WITH RECURSIVE {_session(**options)} SELECT {SHOWN}, ({curve})::INT AS curve FROM chg"
+
+
+def _relaxed_rows(batch: str, levels: tuple[int, ...]) -> str:
+    """Two batches: an edge stays as drawn unless a drawn end left the disc around its cluster's new centre."""
+    far = lambda x, y, a, b: f"({x} - {a}) * ({x} - {a}) + ({y} - {b}) * ({y} - {b}) > rho * rho"
+    return f"""WITH RECURSIVE {_session(batch=batch, levels=levels)},
+two AS (SELECT n.*, o.x1 AS ox1, o.y1 AS oy1, o.x2 AS ox2, o.y2 AS oy2, o.b IS NULL OR {far('o.x1', 'o.y1', 'n.x1', 'n.y1')} OR {far('o.x2', 'o.y2', 'n.x2', 'n.y2')} AS again
+  FROM now n JOIN lev USING (level) LEFT JOIN now o ON o.b = n.b - 1 AND o.level = n.level AND o.lo = n.lo AND o.hi = n.hi)
+SELECT b AS batch_no, level, lo AS c_lo, hi AS c_hi, w, round(CASE WHEN again THEN x1 ELSE ox1 END, 6) AS x1, round(CASE WHEN again THEN y1 ELSE oy1 END, 6) AS y1,
+  round(CASE WHEN again THEN x2 ELSE ox2 END, 6) AS x2, round(CASE WHEN again THEN y2 ELSE oy2 END, 6) AS y2, again::INT AS curve FROM two"""
 
 
 def _rounds(rule: str) -> str:

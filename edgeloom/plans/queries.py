@@ -15,12 +15,11 @@ from ..operators import integration
 from ..operators.bundling import full, incremental, tree
 from ..operators.bundling.compat import ENDS, compatible_pairs
 from ..operators.clustering import bulk, common, fold, grid, state
-from ..operators.request import Request, RhythmSlicer, assert_partition, assign_batches, fixed_slices, rhythm_slices, run_request, selectivity, single_batch, slice_predicate
+from ..operators.request import Request, RhythmSlicer, assert_partition, assign_batches, fixed_slices, rhythm_slices, run_request, selectivity, slice_predicate
 from ..sources import networks, store
 from ..storage import materialize, scratch_path
 from ..streaming import batches
 from . import measures as ms
-from .session import Config, ProgressiveSession
 
 T0, T1, SPLIT = datetime(1995, 1, 1), datetime(2001, 9, 1), datetime(1998, 1, 1)
 BOX = (-124.5, 36.5, -70.125, 45.0)
@@ -659,52 +658,7 @@ def summary_of_runs(spark, sf_dir):
     return ms.summarise(_sample_measures(spark, sf_dir), ("method", "step")).select("method", "step", F.round("mean", 6).alias("mean"), F.round("sd", 6).alias("sd"), "n")
 
 
-# --- sessions, workloads --------------------------------------------------------------------------------
-
-
-def _session(spark, sf_dir, config: Config, width: str = "2 years", request: Request = RED_BOLT) -> DataFrame:
-    e = materialize(run_request(networks.trade_edges(spark, sf_dir), request, ("text",)), "session-edges")
-    slices = [(r.lo, r.hi) for r in fixed_slices(spark, T0, T1, width).orderBy("batch_no").collect()]
-    session, out = ProgressiveSession(spark, config), None
-    for r in session.run(e, Request(), slices):
-        row = r.super_edges.groupBy("level").agg(F.count(F.lit(1)).alias("super_edges"), F.sum("w").alias("raw")).join(r.curves.groupBy("level").agg(F.count(F.lit(1)).alias("curves")), "level", "left").withColumn("batch_no", F.lit(r.batch_no))
-        out = row if out is None else out.unionByName(row)
-    return out.fillna(0)
-
-
-PAIR = {4: 4.0, 5: 2.0}
-
-
-@query
-def session_progressive(spark, sf_dir):
-    return _session(spark, sf_dir, Config(engine="bulk", iters=3, m=4), "1 year")
-
-
-@query
-def session_bulk(spark, sf_dir):
-    return _session(spark, sf_dir, Config(levels={5: 2.0}, engine="bulk", iters=3, m=4), "4 years")
-
-
-@query
-def session_baseline(spark, sf_dir):
-    return _session(spark, sf_dir, Config("nearest", "full", levels={5: 2.0}, engine="bulk", iters=2, m=4), "4 years")
-
-
-@query
-def session_single(spark, sf_dir):
-    e = single_batch(networks.trade_edges(spark, sf_dir), RED_BOLT)
-    r = ProgressiveSession(spark, Config(levels=PAIR, engine="bulk", iters=3, m=4)).simplify_batch(e)
-    return r.super_edges.groupBy("level").agg(F.count(F.lit(1)).alias("super_edges"), F.sum("w").alias("raw"))
-
-
-@query
-def session_relaxed(spark, sf_dir):
-    return _session(spark, sf_dir, Config(levels={5: 2.0}, engine="bulk", update="relaxed", iters=2, m=4), "4 years")
-
-
-@query
-def session_exact(spark, sf_dir):
-    return _session(spark, sf_dir, Config(levels=PAIR, engine="fold", bundler="none", m=2), "4 years")
+# --- the in-memory viewer ---------------------------------------------------------------------------------
 
 
 @query
@@ -749,18 +703,6 @@ def batch_sessions(spark, sf_dir):
     return batches.sessions(e).select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), "events")
 
 
-@query
-def stream_session(spark, sf_dir):
-    """Reply edges in files by day, streamed into the progressive session."""
-    e = materialize(networks.reply_edges(spark, sf_dir), "replies")
-    path = scratch_path(spark, "reply-days")
-    for lo, hi in ((1, 11), (11, 21), (21, 32)):
-        e.filter(F.dayofmonth("t").between(lo, hi - 1)).coalesce(1).write.mode("append").parquet(path)
-    session = ProgressiveSession(spark, Config(levels={5: 2.0}, engine="bulk", iters=2, m=4))
-    results = batches.run_session(batches.read_slices(spark, path, e.schema), session)
-    return results[-1].super_edges.groupBy("level").agg(F.count(F.lit(1)).alias("super_edges"), F.sum("w").alias("raw"))
-
-
 # --- surrounding operators --------------------------------------------------------------------------------
 
 
