@@ -326,15 +326,9 @@ SELECT batch_no, lo, hi, edges FROM st WHERE batch_no > 0""",
     "full_bundle_weighted": _full_bundle(4, 2, "2.0::DOUBLE"),
     "full_bundle_cycles": f"WITH {FEW} SELECT (count(*) * 9)::BIGINT AS points, count(*) AS curves FROM few",
     "naive_incremental": f"WITH {TREE_EDGES} SELECT (count(*) * 5)::BIGINT AS points, count(*) AS curves FROM e2",
-    "tree_parent_edges": f"WITH {FEW}, {PROXY} SELECT gx, gy, pw, round(p_x1, 6) AS p_x1, round(p_y1, 6) AS p_y1, round(p_x2, 6) AS p_x2, round(p_y2, 6) AS p_y2 FROM up",
     "tree_bundle_5": _tree_bundle(4, 5, 0.04, True),
     "tree_bundle_arrow": _tree_bundle(4, 5, 0.04, True),
     "tree_bundle_5_unclamped": _tree_bundle(4, 5, 0.01, False),
-    "tree_insert": f"WITH {TREE_EDGES}, u AS (SELECT level FROM e1 UNION ALL SELECT level FROM e2) SELECT level, count(*)::BIGINT AS leaves, 0::BIGINT AS weight_error, count(*)::BIGINT AS w FROM u GROUP BY level",
-    "tree_insert_fold": f"WITH {TREE_EDGES}, u AS (SELECT level FROM e1 UNION ALL SELECT level FROM e2) SELECT level, count(*)::BIGINT AS leaves, 0::BIGINT AS weight_error, count(*)::BIGINT AS w FROM u GROUP BY level",
-    "tree_delete": f"WITH {TREE_EDGES} SELECT level, {ROOT} FROM e1 GROUP BY level",
-    "tree_move": f"WITH {TREE_EDGES}, m AS (SELECT level, x1 + 0.5 AS x1, y1, x2, y2 FROM e1), e AS (SELECT *, x1 > x2 OR (x1 = x2 AND y1 > y2) AS f FROM m) SELECT level, {ROOT} FROM e GROUP BY level",
-    "tree_bundle": f"WITH {TREE_EDGES}, u AS (SELECT level FROM e1 UNION ALL SELECT level FROM e2) SELECT count(*) AS curves, (count(*) * 9)::BIGINT AS points FROM u",
     "moved_clusters": f"WITH {TWO} SELECT level, cluster_id FROM mv",
     "affected_eager": f"WITH {TWO}, {EAGER} SELECT level, c_lo, c_hi FROM aff",
     "affected_relaxed": f"WITH {TWO} SELECT d.level, c_lo, c_hi FROM dr d JOIN lev USING (level) JOIN now a ON a.level = d.level AND a.cluster_id = c_lo JOIN now b ON b.level = d.level AND b.cluster_id = c_hi WHERE (x1 - a.cx) * (x1 - a.cx) + (y1 - a.cy) * (y1 - a.cy) > rho / 8 * (rho / 8) OR (x2 - b.cx) * (x2 - b.cx) + (y2 - b.cy) * (y2 - b.cy) > rho / 8 * (rho / 8)",

@@ -7,7 +7,7 @@ from .oracles import (
 )
 
 LARGE = f"({_token('red')} OR {_token('bolt')} OR {_token('gear')})"
-REQUESTS = {"red bolt brand 17": f"{RED_BOLT} AND p_brand = 'Brand#17'", "red bolt economy": f"{RED_BOLT} AND p_type LIKE '%ECONOMY%'", "red bolt": RED_BOLT}
+REQUESTS = {"red bolt brand 1x": f"{RED_BOLT} AND p_brand LIKE 'Brand#1%'", "red bolt economy": f"{RED_BOLT} AND p_type LIKE '%ECONOMY%'", "red bolt": RED_BOLT}
 FIVE, PAIR = (5,), (4, 5)
 
 

@@ -58,10 +58,14 @@ def _few(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Super edges of one level as edges to bundle: id (packed pair of cells), ends."""
     clusters, super_edges = grid.grid_state(_trade(spark, sf_dir), _levels(spark, 5))
     d = integration.drawn_at_centres(super_edges, clusters)
-    lo, hi = F.col("c_lo"), F.col("c_hi")
-    cell = lambda c: F.pmod(F.floor(c / 1_000_000), F.lit(10_000)) * 10_000 + F.pmod(c, F.lit(10_000))
     # every reader joins these edges with themselves, so they are written once instead of clustered per side
-    return materialize(d.select(F.lit(5).alias("level"), (cell(lo) * 100_000_000 + cell(hi)).cast("long").alias("id"), *ENDS), "few-edges")
+    return materialize(d.select(F.lit(5).alias("level"), _packed(), *ENDS), "few-edges")
+
+
+def _packed() -> F.Column:
+    """Id of a super edge between two cells."""
+    cell = lambda c: F.pmod(F.floor(F.col(c) / 1_000_000), F.lit(10_000)) * 10_000 + F.pmod(F.col(c), F.lit(10_000))
+    return (cell("c_lo") * 100_000_000 + cell("c_hi")).cast("long").alias("id")
 
 
 # --- requests, slices, progressive order --------------------------------------------------------------
@@ -403,12 +407,6 @@ def _pairs_with_proxy(spark, sf_dir) -> DataFrame:
     return e.join(up, ["gx", "gy"])
 
 
-@query
-def tree_parent_edges(spark, sf_dir):
-    p = _pairs_with_proxy(spark, sf_dir)
-    return p.select("gx", "gy", "pw", *[F.round(f"p_{c}", 6).alias(f"p_{c}") for c in ENDS]).distinct()
-
-
 @query
 def tree_bundle_5(spark, sf_dir):
     return _points(incremental.with_curves(_pairs_with_proxy(spark, sf_dir), m=4, iters=5))
@@ -431,50 +429,67 @@ def _two_batches(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     out = []
     for half in (first, second):
         clusters, super_edges = grid.grid_state(half, levels)
-        out.append(materialize(integration.drawn_at_centres(super_edges, clusters).select("level", "id", *ENDS), "tree-batch"))
+        out.append(materialize(integration.drawn_at_centres(super_edges, clusters).select("level", _packed(), *ENDS), "tree-batch"))
     a, b = out
     return a, b.join(a.select("id"), "id", "left_anti").select("level", "id", *ENDS)
 
 
+def _nodes(t: DataFrame) -> DataFrame:
+    return t.select("level", "node_id", "parent_id", "kind", "depth", "w", *[F.round(c, 4).alias(c) for c in tree.SUMS[:4]])
+
+
 @query
 def tree_build(spark, sf_dir):
-    t = tree.build_tree(_few(spark, sf_dir), DELTA)
-    return t.groupBy("level", "kind", "depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("w").alias("w"))
+    return _nodes(tree.build_tree(_few(spark, sf_dir), DELTA))
+
+
+@query
+def tree_build_fold(spark, sf_dir):
+    return _nodes(tree.build_fold(_few(spark, sf_dir), DELTA))
+
+
+@query
+def tree_parent_edges(spark, sf_dir):
+    """Each edge's proxy: its parent's weighted average edge in the tree."""
+    p = incremental.proxies(tree.build_fold(_few(spark, sf_dir), DELTA))
+    return p.select("id", "pw", *[F.round(f"p_{c}", 5).alias(f"p_{c}") for c in ENDS])
 
 
 @query
 def tree_insert(spark, sf_dir):
     a, b = _two_batches(spark, sf_dir)
-    t = tree.insert_edges(tree.build_tree(a, DELTA), b, DELTA)
-    return tree.tree_stats(t, DELTA).select("level", "leaves", "weight_error").join(t.filter("kind = 'root'").select("level", "w"), "level")
+    return _nodes(tree.insert_edges(tree.build_tree(a, DELTA), b, DELTA))
+
+
+@query
+def tree_insert_fold(spark, sf_dir):
+    a, b = _two_batches(spark, sf_dir)
+    return _nodes(tree.insert_edges(tree.build_fold(a, DELTA), b, DELTA, mode="fold"))
 
 
 @query
 def tree_delete(spark, sf_dir):
+    """What a batch brought is taken out again: the tree is as it was."""
     a, b = _two_batches(spark, sf_dir)
-    t = tree.delete_edges(tree.insert_edges(tree.build_tree(a, DELTA), b, DELTA), b)
-    return t.filter("kind = 'root'").select("level", "w", *[F.round(c, 3).alias(c) for c in tree.SUMS[:4]])
+    return _nodes(tree.delete_edges(tree.insert_edges(tree.build_tree(a, DELTA), b, DELTA), b))
 
 
 @query
 def tree_move(spark, sf_dir):
     a, _ = _two_batches(spark, sf_dir)
     moved = a.withColumn("x1", F.col("x1") + 0.5)
-    t = tree.move_edges(tree.build_tree(a, DELTA), moved, DELTA)
-    return t.filter("kind = 'root'").select("level", "w", *[F.round(c, 3).alias(c) for c in tree.SUMS[:4]])
+    return _nodes(tree.move_edges(tree.build_tree(a, DELTA), moved, DELTA))
 
 
 @query
-def tree_insert_fold(spark, sf_dir):
+def tree_strict(spark, sf_dir):
+    """Strict against relaxed siblings: nodes, splits' effect on fan-out, children that don't fit their parent."""
     a, b = _two_batches(spark, sf_dir)
-    t = tree.insert_edges(tree.build_fold(a, DELTA), b, DELTA, mode="fold")
-    return tree.tree_stats(t, DELTA).select("level", "leaves", "weight_error").join(t.filter("kind = 'root'").select("level", "w"), "level")
-
-
-@query
-def tree_build_fold(spark, sf_dir):
-    t = tree.build_fold(_few(spark, sf_dir), DELTA)
-    return t.groupBy("level", "kind", "depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("w").alias("w"))
+    first, out = tree.build_fold(a, DELTA), []
+    for name, options in (("relaxed", {}), ("strict", {"strict": True}), ("at most 8 children", {"max_children": 8}), ("at most 2 deep", {"max_depth": 2})):
+        t = materialize(tree.insert_fold(first, b, DELTA, **options), "tree-variant")
+        out.append(tree.tree_stats(t, DELTA).withColumn("variant", F.lit(name)))
+    return out[0].unionByName(out[1]).unionByName(out[2]).unionByName(out[3])
 
 
 @query
@@ -485,16 +500,32 @@ def tree_shape(spark, sf_dir):
 
 @query
 def tree_compact(spark, sf_dir):
-    t = tree.build_tree(_few(spark, sf_dir), DELTA)
-    return tree.compact_tree(t, 200)[0].groupBy("level").agg(F.count(F.lit(1)).alias("nodes"), F.sum(F.when(F.col("kind") == "leaf", F.col("w"))).alias("w"))
+    """At most 200 nodes a level: merged leaves carry the weight of all, and every leaf that is gone has one that stands for it."""
+    t, merged = tree.compact_tree(tree.build_fold(_few(spark, sf_dir), DELTA), 200)
+    leaves = F.col("kind") == "leaf"
+    out = t.groupBy("level").agg((F.count(F.lit(1)) <= 200).alias("within"), F.sum(F.when(leaves, F.col("w"))).alias("w"), F.sum(leaves.cast("long")).alias("left"))
+    gone = merged.groupBy("level").agg(F.countDistinct("id").alias("gone"))
+    return out.join(gone, "level", "left").select("level", "within", "w", (F.col("left") + F.coalesce("gone", F.lit(0))).alias("known"))
 
 
 @query
 def tree_bundle(spark, sf_dir):
     a, b = _two_batches(spark, sf_dir)
-    t, first = incremental.bundle_by_tree(tree.empty_tree(spark), a, DELTA, first=True)
-    _, second = incremental.bundle_by_tree(t, b, DELTA)
-    return first.unionByName(second).agg(F.count(F.lit(1)).alias("curves"), F.sum(F.size("pts")).alias("points"))
+    t, first = incremental.bundle_by_tree(tree.empty_tree(spark), a, DELTA, first=True, m=4, iters=4)
+    _, second = incremental.bundle_by_tree(t, b, DELTA, m=4, iters=4)
+    return _curve_points(first.unionByName(second))
+
+
+@query
+def tree_bundle_fold(spark, sf_dir):
+    a, b = _two_batches(spark, sf_dir)
+    t = tree.build_fold(a, DELTA)
+    grown = tree.insert_edges(t, b, DELTA, mode="fold")
+    return _curve_points(incremental.bundle_incremental(t, a, m=4, iters=4).unionByName(incremental.bundle_incremental(grown, b, m=4, iters=4)))
+
+
+def _curve_points(curves: DataFrame) -> DataFrame:
+    return curves.select("id", F.posexplode("pts").alias("i", "p")).select("id", F.col("i").cast("long").alias("i"), F.round("p.x", 5).alias("x"), F.round("p.y", 5).alias("y"))
 
 
 @query

@@ -26,7 +26,7 @@ FIVE = {5: 2.0}
 QUICK = {"m": 4, "iters": 2}
 #: Requests of rising selectivity.
 REQUESTS = {
-    "red bolt brand 17": Request(("red", "bolt"), extra=("p_brand = 'Brand#17'",)),
+    "red bolt brand 1x": Request(("red", "bolt"), extra=("p_brand LIKE 'Brand#1%'",)),
     "red bolt economy": Request(("red", "bolt"), extra=("p_type LIKE '%ECONOMY%'",)),
     "red bolt": RED_BOLT,
 }
