@@ -280,8 +280,8 @@ def compact_tree(tree: DataFrame, max_nodes: int, delta: float = 0.6) -> tuple[D
         small.load([tuple(r) for r in rows[["node_id", "parent_id", "kind", *SUMS]].itertuples(index=False)])
         level, into = int(rows["level"].iloc[0]), small.compact(max_nodes)
         out = _node_frame(level, small)
-        gone = pd.DataFrame({"level": level, "node_id": list(into), "parent_id": pd.array(list(into.values()), dtype="Int64"), "kind": "merged"})
-        return pd.concat([out, gone], ignore_index=True).astype({"depth": "Int64", "w": "Int64"})
+        gone = pd.DataFrame([(level, k, v, "merged", 0, [], 0.0, 0.0, 0.0, 0.0, 0) for k, v in into.items()], columns=COLUMNS).astype({"parent_id": "Int64"})
+        return pd.concat([out, gone], ignore_index=True) if into else out
 
     both = materialize(by_level(tree.filter("kind <> 'root'")).groupBy("level").applyInPandas(run, NODE), "tree-compact")
     return both.filter("kind <> 'merged'"), both.filter("kind = 'merged'").select("level", F.col("node_id").alias("id"), F.col("parent_id").alias("into"))

@@ -48,8 +48,8 @@ SELECT '{method}' AS method, '{mode}' AS mode, batches, step, work FROM k, (SELE
 
 def _grid_of(name: str, cond: str) -> str:
     length = "sqrt((x1 - x2) * (x1 - x2) + (y1 - y2) * (y1 - y2))"
-    drawn = [f"WITH RECURSIVE {_session(rule, levels=(4, 5, 6, 7), cond=cond)} SELECT '{name}' AS request, '{variant}' AS variant, level, count(*) AS edges, round(sum({length}), 3) AS ink FROM now GROUP BY level" for variant, rule in (("baseline", "nearest"), ("proposed", "edge_aware"))]
-    raw = f"WITH {TRADE}, {_red(cond)}, {_levels(4, 5, 6, 7)} SELECT '{name}' AS request, 'original' AS variant, level, count(*) AS edges, round(sum({length}), 3) AS ink FROM red, lev GROUP BY level"
+    drawn = [f"WITH RECURSIVE {_session(rule, levels=(4, 5, 6, 7), cond=cond)} SELECT '{name}' AS request, '{variant}' AS variant, level, count(*) AS edges, round(round(sum({length}), 4), 3) AS ink FROM now GROUP BY level" for variant, rule in (("baseline", "nearest"), ("proposed", "edge_aware"))]
+    raw = f"WITH {TRADE}, {_red(cond)}, {_levels(4, 5, 6, 7)} SELECT '{name}' AS request, 'original' AS variant, level, count(*) AS edges, round(round(sum({length}), 4), 3) AS ink FROM red, lev GROUP BY level"
     return _union([*drawn, raw])
 
 

@@ -58,16 +58,16 @@ def build(edges: str, name: str = "n0") -> str:
 def insert_one_by_one(tree: str, edges: str, name: str = "n1", deepest: int = 16) -> str:
     """``name``: nodes of ``tree`` with the edges inserted in id order, each into the tree that the ones before left."""
     e = "{'s1': x1, 's2': y1, 's3': x2, 's4': y2, 'w': 1}"
-    kids = f"list_sort(list_filter(list_transform(list_filter(nodes, lambda n: n.up = a.at), lambda n: {{'nc': -round({_ce('n', 'e')}, 9), 'id': n.id}}), lambda c: c.nc <= -0.6))"
-    down = f"CASE WHEN a.done THEN a ELSE list_transform([{kids}[1]], lambda k: CASE WHEN k IS NULL THEN {{'at': a.at, 'path': a.path, 'done': true}} ELSE {{'at': k.id, 'path': list_append(a.path, k.id), 'done': false}} END)[1] END"
-    begin = f"list_transform(range({deepest}), lambda i: {{'at': 0::BIGINT, 'path': []::BIGINT[], 'done': false}})"
+    kids = f"list_sort(list_filter(list_transform(list_filter(nodes, lambda n: n.up = a.pos), lambda n: {{'nc': -round({_ce('n', 'e')}, 9), 'id': n.id}}), lambda c: c.nc <= -0.6))"
+    down = f"CASE WHEN a.done THEN a ELSE list_transform([{kids}[1]], lambda best: CASE WHEN best IS NULL THEN {{'pos': a.pos, 'path': a.path, 'done': true}} ELSE {{'pos': best.id, 'path': list_append(a.path, best.id), 'done': false}} END)[1] END"
+    begin = f"list_transform(range({deepest}), lambda i: {{'pos': 0::BIGINT, 'path': []::BIGINT[], 'done': false}})"
     added = ", ".join(f"'{s}': n.{s} + {c}" for s, c in zip(SUMS, ENDS))
     return f"""{name}_o AS (SELECT *, row_number() OVER (ORDER BY id) AS k FROM {edges}),
 {name}_s AS (
   SELECT 0::BIGINT AS k, (SELECT list({{'id': id, 'up': up, 'kind': kind, 's1': s1, 's2': s2, 's3': s3, 's4': s4, 'w': w::BIGINT}}) FROM {tree} WHERE kind <> 'leaf') AS nodes, NULL::BIGINT AS leaf, NULL::BIGINT AS home
   UNION ALL
-  SELECT k, list_transform(CASE WHEN h.at = 0 THEN list_append(nodes, {{'id': -(id * 64 + 63), 'up': 0::BIGINT, 'kind': 'replica', 's1': 0.0::DOUBLE, 's2': 0.0::DOUBLE, 's3': 0.0::DOUBLE, 's4': 0.0::DOUBLE, 'w': 0::BIGINT}}) ELSE nodes END,
-      lambda n: CASE WHEN list_contains(h.path, n.id) OR (h.at = 0 AND n.id = -(id * 64 + 63)) THEN {{'id': n.id, 'up': n.up, 'kind': n.kind, {added}, 'w': n.w + 1}} ELSE n END), id, CASE WHEN h.at = 0 THEN -(id * 64 + 63) ELSE h.at END
+  SELECT k, list_transform(CASE WHEN h.pos = 0 THEN list_append(nodes, {{'id': -(id * 64 + 63), 'up': 0::BIGINT, 'kind': 'replica', 's1': 0.0::DOUBLE, 's2': 0.0::DOUBLE, 's3': 0.0::DOUBLE, 's4': 0.0::DOUBLE, 'w': 0::BIGINT}}) ELSE nodes END,
+      lambda n: CASE WHEN list_contains(h.path, n.id) OR (h.pos = 0 AND n.id = -(id * 64 + 63)) THEN {{'id': n.id, 'up': n.up, 'kind': n.kind, {added}, 'w': n.w + 1}} ELSE n END), id, CASE WHEN h.pos = 0 THEN -(id * 64 + 63) ELSE h.pos END
   FROM (SELECT *, list_reduce({begin}, lambda a, x: {down}) AS h FROM (SELECT o.*, nodes, {e} AS e FROM {name}_s s JOIN {name}_o o ON o.k = s.k + 1))),
 {name} AS (SELECT id, up, kind, s1, s2, s3, s4, w FROM (SELECT unnest(nodes, recursive := true) FROM {name}_s WHERE k = (SELECT max(k) FROM {name}_s))
   UNION ALL SELECT id, up, kind, s1, s2, s3, s4, w FROM {tree} WHERE kind = 'leaf' UNION ALL SELECT id, home, 'leaf', x1, y1, x2, y2, 1 FROM {name}_s JOIN {edges} ON leaf = id)"""
@@ -80,11 +80,11 @@ def insert_at_once(tree: str, edges: str, name: str = "n1") -> str:
     pair = _terms(tuple(f"a.{c}" for c in ENDS), tuple(f"b.{c}" for c in ENDS))["ce"]
     return f"""{name}_in AS (SELECT id, up, {sums} FROM {tree} n WHERE kind <> 'leaf'),
 {name}_d AS (
-  SELECT id AS leaf, 0::BIGINT AS at, 0::BIGINT AS depth, 0.0::DOUBLE AS ce, x1, y1, x2, y2 FROM {edges}
+  SELECT id AS leaf, 0::BIGINT AS pos, 0::BIGINT AS depth, 0.0::DOUBLE AS ce, x1, y1, x2, y2 FROM {edges}
   UNION ALL
-  SELECT leaf, at, depth, ce, x1, y1, x2, y2 FROM (SELECT e.leaf, n.id AS at, e.depth + 1 AS depth, round({ce}, 9) AS ce, e.x1, e.y1, e.x2, e.y2 FROM {name}_d e JOIN {name}_in n ON n.up = e.at) WHERE ce >= 0.6
-  QUALIFY row_number() OVER (PARTITION BY leaf ORDER BY ce DESC, at) = 1),
-{name}_h AS (SELECT leaf, at FROM {name}_d WHERE depth > 0 QUALIFY row_number() OVER (PARTITION BY leaf ORDER BY depth DESC) = 1),
+  SELECT leaf, pos, depth, ce, x1, y1, x2, y2 FROM (SELECT e.leaf, n.id AS pos, e.depth + 1 AS depth, round({ce}, 9) AS ce, e.x1, e.y1, e.x2, e.y2 FROM {name}_d e JOIN {name}_in n ON n.up = e.pos) WHERE ce >= 0.6
+  QUALIFY row_number() OVER (PARTITION BY leaf ORDER BY ce DESC, pos) = 1),
+{name}_h AS (SELECT leaf, pos FROM {name}_d WHERE depth > 0 QUALIFY row_number() OVER (PARTITION BY leaf ORDER BY depth DESC) = 1),
 {name}_l AS (SELECT *, row_number() OVER (ORDER BY id) AS k FROM {edges} WHERE id NOT IN (SELECT leaf FROM {name}_h)),
 {name}_p AS (SELECT a.id AS a, b.id AS b, round({pair}, 9) AS ce, {pair} >= 0.6 AS fits FROM {name}_l a JOIN {name}_l b ON a.id < b.id),
 {name}_n AS (SELECT b, list(a) FILTER (WHERE fits) AS fr FROM {name}_p GROUP BY b),
@@ -93,7 +93,7 @@ def insert_at_once(tree: str, edges: str, name: str = "n1") -> str:
   UNION ALL SELECT l.k, CASE WHEN list_has_any(coalesce(n.fr, []), fs) THEN fs ELSE list_append(fs, l.id) END FROM {name}_f f JOIN {name}_l l ON l.k = f.k + 1 LEFT JOIN {name}_n n ON n.b = l.id),
 {name}_fs AS (SELECT unnest(fs) AS id FROM {name}_f WHERE k = (SELECT max(k) FROM {name}_f)),
 {name}_seed AS (SELECT id AS leaf, id AS founder FROM {name}_fs UNION ALL SELECT b, a FROM (SELECT b, a FROM {name}_p WHERE fits AND a IN (FROM {name}_fs) AND b NOT IN (FROM {name}_fs) QUALIFY row_number() OVER (PARTITION BY b ORDER BY ce DESC, a) = 1)),
-{name}_new AS (SELECT e.id, coalesce(h.at, -(s.founder * 64 + 63)) AS up, x1, y1, x2, y2 FROM {edges} e LEFT JOIN {name}_h h ON h.leaf = e.id LEFT JOIN {name}_seed s ON s.leaf = e.id),
+{name}_new AS (SELECT e.id, coalesce(h.pos, -(s.founder * 64 + 63)) AS up, x1, y1, x2, y2 FROM {edges} e LEFT JOIN {name}_h h ON h.leaf = e.id LEFT JOIN {name}_seed s ON s.leaf = e.id),
 {name}_ups AS (SELECT id AS leaf, up AS node, x1, y1, x2, y2 FROM {name}_new UNION ALL SELECT u.leaf, t.up, x1, y1, x2, y2 FROM {name}_ups u JOIN {tree} t ON t.id = u.node WHERE t.up <> 0),
 {name}_add AS (SELECT node, sum(x1) AS a1, sum(y1) AS a2, sum(x2) AS a3, sum(y2) AS a4, count(*) AS aw FROM {name}_ups GROUP BY node),
 {name} AS (SELECT t.id, t.up, t.kind, s1 + coalesce(a1, 0) AS s1, s2 + coalesce(a2, 0) AS s2, s3 + coalesce(a3, 0) AS s3, s4 + coalesce(a4, 0) AS s4, w + coalesce(aw, 0) AS w FROM {tree} t LEFT JOIN {name}_add a ON a.node = t.id

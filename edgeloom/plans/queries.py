@@ -477,7 +477,7 @@ def tree_delete(spark, sf_dir):
 @query
 def tree_move(spark, sf_dir):
     a, _ = _two_batches(spark, sf_dir)
-    moved = a.withColumn("x1", F.col("x1") + 0.5)
+    moved = full.oriented(a).withColumn("x1", F.col("x1") + 0.5)
     return _nodes(tree.move_edges(tree.build_tree(a, DELTA), moved, DELTA))
 
 
