@@ -1,12 +1,13 @@
 """Suffix and common-prefix arrays by external induced sorting.
 
 Suffixes are tuples (first symbol, rank of the rest, position) in a priority queue that lives on disk.  In
-induced sorting ranks only grow, so a queue ordered by (symbol, rank) is one run of tuples per symbol: the
-queue appends to the symbol's run and spills the run to a file when its buffers are full.  Text, types, runs
-and results are files read through memory maps; what is held in memory is bounded by ``memory`` tuples plus
-a few values per symbol.
+induced sorting ranks only grow and symbols are taken in one direction, so a full buffer is spilled as one sorted run and the
+runs are merged by a heap.  Text, types, turns, names,
+orders and common prefixes are files too, written and read in pieces of ``memory`` values; what is held in memory is
+some pieces, a heap entry per run and, at the top, where symbols are bytes, one common prefix per symbol.
 
-1. Positions where a suffix begins to rise after falling are sorted by the substrings between them; names
+1. Positions where a suffix begins to rise after falling (turns) are sorted by the substrings between them: turns are
+   dealt into key ranges on disk until a range fits, and the ranges are named in order.  Names
    of equal substrings form a shorter text.  It is sorted in memory if it has at most ``memory`` symbols, and
    by this same procedure on disk otherwise (the recursion).
 2. Common prefixes of neighbours among those suffixes are measured (up to ``cap`` symbols).
@@ -17,6 +18,7 @@ a few values per symbol.
 
 from __future__ import annotations
 
+import heapq
 import os
 from collections.abc import Iterator
 
@@ -30,7 +32,7 @@ class DiskArray:
 
     def __init__(self, folder: str, name: str, dtype):
         self.path, self.dtype, self.size = os.path.join(folder, name), np.dtype(dtype), 0
-        self.file = open(self.path, "wb", buffering=1 << 16)
+        self.file = open(self.path, "wb", buffering=1 << 12)
 
     def append(self, values: np.ndarray) -> None:
         self.file.write(np.ascontiguousarray(values, self.dtype).tobytes())
@@ -46,60 +48,98 @@ class DiskArray:
 
 
 class SymbolQueue:
-    """Disk-backed priority queue of (symbol, rank) tuples (position, common prefix), ranks rising."""
+    """Disk-backed priority queue of (symbol, rank) tuples (position, common prefix).
 
-    def __init__(self, folder: str, name: str, memory: int):
+    Ranks only rise and symbols are taken in one direction, so a full buffer is spilled as one run sorted by symbol, and a
+    heap of the runs' next symbols says which to read on.  Held are at most ``memory`` tuples of the buffer and as many of the runs.
+    """
+
+    def __init__(self, folder: str, name: str, memory: int, falling: bool = False):
         self.path = os.path.join(folder, name)
         self.file = open(self.path, "w+b")
-        self.memory, self.held, self.at = memory, 0, 0
+        self.memory, self.held, self.at, self.sign = memory, 0, 0, -1 if falling else 1
         self.buffers: dict[int, list[np.ndarray]] = {}
-        self.spilled: dict[int, list[tuple[int, int]]] = {}
+        self.runs: list[list] = []  # next place in the file, tuples left, tuples read but not taken
+        self.heads: list[tuple[int, int]] = []
 
     def push(self, symbols: np.ndarray, tuples: np.ndarray) -> None:
         """symbols sorted; tuples of a symbol in rank order and behind those it has."""
         cuts = np.flatnonzero(np.concatenate(([True], symbols[1:] != symbols[:-1], [True])))
         for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
-            self.buffers.setdefault(int(symbols[lo]), []).append(tuples[lo:hi])
+            self.buffers.setdefault(int(symbols[lo]), []).append(tuples[lo:hi].copy())
         self.held += len(symbols)
         if self.held > self.memory:
-            for c, parts in self.buffers.items():
-                raw = np.concatenate(parts)
-                self.file.seek(self.at)
-                self.file.write(raw.tobytes())
-                self.spilled.setdefault(c, []).append((self.at, len(raw)))
-                self.at += raw.nbytes
-            self.buffers.clear()
+            begin = self.at
+            self.file.seek(begin)
+            for c in sorted(self.buffers, key=lambda c: self.sign * c):
+                raw = np.concatenate(self.buffers.pop(c))
+                self.file.write(np.column_stack((np.full(len(raw), c), raw)).tobytes())
+                self.at += 24 * len(raw)
+            self.runs.append([begin, (self.at - begin) // 24, np.zeros((0, 3), np.int64)])
             self.held = 0
+            self._next(len(self.runs) - 1)
+
+    def _next(self, r: int) -> None:
+        """Reads on in a run and says which symbol is its next."""
+        at, left, ahead = self.runs[r]
+        if not len(ahead) and left:
+            n = min(left, max(64, self.memory // len(self.runs)))
+            self.file.seek(at)
+            ahead = np.frombuffer(self.file.read(24 * n), np.int64).reshape(-1, 3)
+            self.runs[r] = [at + 24 * n, left - n, ahead]
+        if len(ahead):
+            heapq.heappush(self.heads, (self.sign * int(ahead[0, 0]), r))
 
     def pop(self, symbol: int) -> Iterator[np.ndarray]:
         """The tuples of ``symbol`` in order, piece by piece; those pushed meanwhile come with a later call."""
-        runs, parts = self.spilled.pop(symbol, ()), self.buffers.pop(symbol, [])  # both now: later pushes are behind them
+        parts = self.buffers.pop(symbol, [])  # now: later pushes are behind them
         self.held -= sum(map(len, parts))
-        for at, n in runs:
-            for k in range(0, n, self.memory):
-                self.file.seek(at + 16 * k)
-                yield np.frombuffer(self.file.read(16 * min(self.memory, n - k)), np.int64).reshape(-1, 2)
+        last = len(self.runs)
+        while self.heads and self.heads[0][0] == self.sign * symbol and self.heads[0][1] < last:
+            _, r = heapq.heappop(self.heads)
+            ahead = self.runs[r][2]
+            n = int(np.searchsorted(self.sign * ahead[:, 0], self.sign * symbol, "right"))
+            self.runs[r][2] = ahead[n:]
+            self._next(r)
+            yield ahead[:n, 1:]
         if parts:
             yield np.concatenate(parts)
 
     def has(self, symbol: int) -> bool:
-        return symbol in self.buffers or symbol in self.spilled
+        return symbol in self.buffers or bool(self.heads and self.heads[0][0] == self.sign * symbol)
 
     def drop(self) -> None:
         self.file.close()
         os.unlink(self.path)
 
 
-def rising(text: np.ndarray) -> np.ndarray:
-    """Whether each suffix is smaller than the one behind it; the last (the sentinel) counts as rising."""
+def rising(text: np.ndarray, out: np.ndarray | None = None, piece: int = 1 << 21) -> np.ndarray:
+    """Whether each suffix is smaller than the one behind it; the last (the sentinel) counts as rising.
+
+    Pieces are taken from the end, so a piece needs one value of the piece behind it.
+    """
     n = len(text)
-    up = np.ones(n, bool)
-    if n > 1:
-        sign = np.sign(np.diff(text.astype(np.int64)))
-        where = np.where(sign != 0, np.arange(n - 1), n - 1)
+    out = np.ones(n, bool) if out is None else out
+    out[n - 1] = True
+    behind = True
+    for hi in range(n - 1, 0, -piece):
+        lo = max(0, hi - piece)
+        sign = np.sign(np.diff(np.asarray(text[lo : hi + 1]).astype(np.int64)))
+        where = np.where(sign != 0, np.arange(hi - lo), hi - lo)
         nearest = np.minimum.accumulate(where[::-1])[::-1]  # next place where neighbours differ
-        up[:-1] = np.concatenate((sign, [1]))[nearest] > 0
-    return up
+        part = np.append(sign > 0, behind)[nearest]
+        out[lo:hi], behind = part, bool(part[0])
+    return out
+
+
+def _new(folder: str, name: str, dtype, size: int) -> np.ndarray:
+    """An array on disk that is written in any order."""
+    return np.memmap(os.path.join(folder, name), dtype, "w+", shape=(max(1, size),))[:size]
+
+
+def _pieces(n: int, piece: int) -> Iterator[slice]:
+    for k in range(0, n, piece):
+        yield slice(k, min(n, k + piece))
 
 
 def common_prefix(text: np.ndarray, a: np.ndarray, b: np.ndarray, cap: int) -> np.ndarray:
@@ -150,6 +190,80 @@ def _substring_names(text: np.ndarray, starts: np.ndarray, ends: np.ndarray) ->
     return np.unique(names, return_inverse=True)[1]
 
 
+def _packed(text: np.ndarray, starts: np.ndarray, ends: np.ndarray, offset: int, bits: int, per: int) -> np.ndarray:
+    """The ``per`` symbols from ``offset`` on as one key; what is behind the end counts as the largest symbol."""
+    key = np.zeros(len(starts), np.int64)
+    for k in range(per):
+        at = starts + offset + k
+        key = (key << bits) | np.where(at <= ends, text[np.minimum(at, ends)], (1 << bits) - 1)
+    return key
+
+
+def _names_on_disk(text: np.ndarray, turns: np.ndarray, symbols: int, folder: str, tag: str, memory: int) -> tuple[np.ndarray, int]:
+    """(names, how many): rank of the substring from each turn to the next among all such substrings.
+
+    Turns are dealt by ranges of their packed symbols until a range has at most ``memory`` of them.
+    """
+    n, m = len(text), len(turns)
+    names, count = _new(folder, f"nm{tag}", np.int64, m), 0
+    bits = max(1, int(symbols).bit_length())
+    per = max(1, 63 // bits)
+    ends_of = lambda i: np.where(i + 1 < m, turns[np.minimum(i + 1, m - 1)], n - 1)
+    parts: list[tuple[DiskArray | None, int]] = [(None, 0)]  # the next in order is last; None stands for all turns
+    made = 0
+    while parts:
+        held, offset = parts.pop()
+        size = m if held is None else held.size
+        index = np.arange(m) if held is None and size <= memory else None if held is None else held.map()
+        if size <= memory:
+            index = np.asarray(index)
+            local = _substring_names(text, np.asarray(turns[index]), ends_of(index))
+            names[index] = local + count
+            count += int(local.max()) + 1 if size else 0
+            if held is not None:
+                held.drop()
+            continue
+        read = (lambda s: np.arange(s.start, s.stop)) if held is None else (lambda s, index=index: np.asarray(index[s]))
+        step = max(1, size // 4096)
+        spots = np.arange(0, size, step)
+        some = spots if held is None else np.asarray(index[::step])
+        sample = np.unique(_packed(text, np.asarray(turns[some]), ends_of(some), offset, bits, per))
+        wanted = min(len(sample), 2 * -(-size // memory) + 1, 256)
+        cuts = np.unique(sample[np.linspace(0, len(sample) - 1, wanted).astype(np.int64)])
+        # a cut's own key is a range by itself: one key never shares a range with its neighbours
+        files: dict[int, DiskArray] = {}
+        whole: dict[int, bool] = {}
+        for s in _pieces(size, memory):
+            i = read(s)
+            start, end = np.asarray(turns[i]), ends_of(i)
+            key = _packed(text, start, end, offset, bits, per)
+            left = np.searchsorted(cuts, key, "left")
+            exact = (left < len(cuts)) & (cuts[np.minimum(left, len(cuts) - 1)] == key)
+            where = 2 * left + exact
+            order = np.argsort(where, kind="stable")
+            bounds = np.flatnonzero(np.concatenate(([True], np.diff(where[order]) != 0, [True])))
+            for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist()):
+                g, mine = int(where[order[a]]), order[a:b]
+                if g not in files:
+                    files[g] = DiskArray(folder, f"p{tag}-{made}", np.int64)
+                    made += 1
+                files[g].append(i[mine])
+                # substrings of one key that all end within it are equal
+                whole[g] = whole.get(g, True) and bool(g & 1) and bool((start[mine] + offset + per > end[mine]).all())
+        if held is not None:
+            held.drop()
+        for g in sorted(files, reverse=True):
+            parts.append((files[g], -1 if whole[g] else offset + per if g & 1 else offset))
+        while parts and parts[-1][1] < 0:  # equal substrings, which are next in order: one name
+            same, _ = parts.pop()
+            index = same.map()
+            for s in _pieces(same.size, memory):
+                names[np.asarray(index[s])] = count
+            count += 1
+            same.drop()
+    return names, count
+
+
 def sort_in_memory(text: np.ndarray) -> np.ndarray:
     """Suffix order of a short text by prefix doubling."""
     n = len(text)
@@ -223,11 +337,16 @@ class _Inducer:
         self.least[symbols[last]] = tail[at[last] + 1]
 
 
-def _runs(text: np.ndarray) -> np.ndarray:
-    """How often a position's symbol repeats from there on."""
-    n = len(text)
-    stop = np.where(np.concatenate((text[1:] != text[:-1], [True])), np.arange(n), n)
-    return np.minimum.accumulate(stop[::-1])[::-1] - np.arange(n) + 1
+def _run_at(text: np.ndarray, at: int, cap: int) -> int:
+    """How often the symbol at ``at`` repeats from there on (at most ``cap`` times)."""
+    symbol, k, step = text[at], 0, 64
+    while k < cap:
+        part = np.asarray(text[at + k : at + k + step])
+        other = np.flatnonzero(part != symbol)
+        if len(other) or not len(part):
+            return min(cap, k + (int(other[0]) if len(other) else 0))
+        k, step = k + len(part), min(1 << 16, 2 * step)
+    return cap
 
 
 def suffix_order(text: np.ndarray, folder: str, memory: int = 1 << 20, lcp: bool = True, cap: int = CAP, depth: int = 0) -> tuple[np.ndarray, np.ndarray]:
@@ -235,37 +354,48 @@ def suffix_order(text: np.ndarray, folder: str, memory: int = 1 << 20, lcp: bool
 
     ``text`` holds non-negative integers and ends with a 0 that occurs nowhere else.
     """
-    n, symbols = len(text), int(text.max()) + 1
-    up = rising(text)
-    turns = np.flatnonzero(up & ~np.concatenate(([True], up[:-1])))
-    if not len(turns) or turns[-1] != n - 1:
-        turns = np.append(turns, n - 1)
-    ends = np.append(turns[1:], n - 1)
-    names = _substring_names(text, turns, ends)
+    tag = f"{os.getpid()}-{depth}"
+    n, symbols = len(text), max(int(np.max(text[s])) for s in _pieces(len(text), memory)) + 1
+    up = rising(text, _new(folder, f"up{tag}", np.bool_, n), memory)
+    found = DiskArray(folder, f"t{tag}", np.int64)
+    for s in _pieces(n, memory):
+        before = up[s.start - 1 : s.stop - 1] if s.start else np.append(True, up[: s.stop - 1])
+        found.append(s.start + np.flatnonzero(up[s] & ~before))
+    if not found.size or int(found.map()[-1]) != n - 1:
+        found.append(np.array([n - 1]))
+    turns = found.map()
+    names, kinds = _names_on_disk(text, turns, symbols, folder, tag, memory)
     # the shorter text; its sentinel is the name of the last turn, which only the end has
-    if names.max() + 1 == len(turns):
-        order = np.argsort(names, kind="stable")
+    if kinds == len(turns):
+        order = _new(folder, f"o{tag}", np.int64, len(turns))
+        for s in _pieces(len(turns), memory):
+            order[names[s]] = np.arange(s.start, s.stop)
     elif len(turns) <= memory:
-        order = sort_in_memory(names)
+        order = sort_in_memory(np.asarray(names))
     else:
-        order = np.array(suffix_order(names, folder, memory, False, cap, depth + 1)[0])
-    starts = turns[order]
-    common = np.zeros(len(starts), np.int64)
+        order = suffix_order(names, folder, memory, False, cap, depth + 1)[0]
+    starts, common = _new(folder, f"s{tag}", np.int64, len(turns)), _new(folder, f"c{tag}", np.int64, len(turns))
+    heads = _new(folder, f"h{tag}", np.int64, symbols + 1)  # where a symbol's turns begin
+    for s in _pieces(len(turns), memory):
+        starts[s] = turns[np.asarray(order[s])]
+        seen, many = np.unique(text[np.asarray(starts[s])], return_counts=True)
+        heads[seen.astype(np.int64) + 1] += many
+    before = 0
+    for s in _pieces(symbols + 1, memory):
+        heads[s] = np.cumsum(heads[s]) + before
+        before = int(heads[s.stop - 1])
     if lcp and len(starts) > 1:
-        for k in range(1, len(starts), 1 << 18):
-            common[k : k + (1 << 18)] = common_prefix(text, starts[k - 1 : k - 1 + (1 << 18)][: len(starts[k : k + (1 << 18)])], starts[k : k + (1 << 18)], cap)
-    runs = _runs(text) if lcp else None
-    heads = np.searchsorted(text[starts], np.arange(symbols + 1))
+        for s in _pieces(len(starts) - 1, min(memory, 1 << 18)):
+            common[s.start + 1 : s.stop + 1] = common_prefix(text, np.asarray(starts[s]), np.asarray(starts[s.start + 1 : s.stop + 1]), cap)
 
     def border(a: int, b: int) -> int:
-        return min(int(runs[a]), int(runs[b]), cap) if lcp else 0
+        return min(_run_at(text, a, cap), _run_at(text, b, cap)) if lcp else 0
 
-    tag = f"{os.getpid()}-{depth}"
     # falling suffixes, in rising order: per symbol first those induced, then the turns
     falling_pos, falling_lcp = DiskArray(folder, f"fp{tag}", np.int64), DiskArray(folder, f"fl{tag}", np.int64)
     queue = SymbolQueue(folder, f"q{tag}", memory)
     inducer = _Inducer(text, up, False, queue, symbols, lcp, cap)
-    extent = np.zeros(symbols + 1, np.int64)
+    extent = _new(folder, f"e{tag}", np.int64, symbols + 1)
     for c in range(symbols):
         last = -1
         while queue.has(c):
@@ -279,8 +409,8 @@ def suffix_order(text: np.ndarray, folder: str, memory: int = 1 << 20, lcp: bool
                 inducer.feed(pos, prefix)
         extent[c + 1] = falling_pos.size
         lo, hi = heads[c], heads[c + 1]
-        for k in range(lo, hi, memory):
-            pos, prefix = starts[k : min(hi, k + memory)], common[k : min(hi, k + memory)].copy()
+        for k in range(int(lo), int(hi), memory):
+            pos, prefix = np.array(starts[k : min(hi, k + memory)]), np.array(common[k : min(hi, k + memory)])
             if k == lo:
                 prefix[0] = border(last, int(pos[0])) if last >= 0 else 0
             inducer.feed(pos, prefix)
@@ -288,7 +418,7 @@ def suffix_order(text: np.ndarray, folder: str, memory: int = 1 << 20, lcp: bool
     # rising suffixes, in falling order: per symbol first those induced, then the falling ones
     fp, fl = falling_pos.map(), falling_lcp.map()
     out_pos, out_lcp = DiskArray(folder, f"op{tag}", np.int64), DiskArray(folder, f"ol{tag}", np.int64)
-    queue = SymbolQueue(folder, f"r{tag}", memory)
+    queue = SymbolQueue(folder, f"r{tag}", memory, falling=True)
     inducer = _Inducer(text, up, True, queue, symbols, lcp, cap)
     for c in range(symbols - 1, -1, -1):
         last = -1

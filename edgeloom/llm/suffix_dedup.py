@@ -161,64 +161,108 @@ class _Shard:
     as a whole and stand in the text once.
     """
 
-    def __init__(self, folder: str, span: int, step: int = 25):
-        self.folder, self.span, self.step = folder, span, step
-        self.data = induced_sort.DiskArray(folder, "segments", np.uint8)
-        self.names: list[tuple[int, int, int]] = []
-        self.place: list[tuple[int, int, int]] = []  # begin, starts, anchor's offset
-        self.cores: list[int] = []
-        self.counts: list[int] = []
+    def __init__(self, folder: str, span: int, memory: int, step: int = 25):
+        self.folder, self.span, self.memory, self.step = folder, span, memory, step
+        new = lambda name, kind: induced_sort.DiskArray(folder, name, kind)
+        self.data = new("segments", np.uint8)
+        self.names = new("names", np.int64)  # anchor, d1, d2
+        self.place = new("place", np.int64)  # begin, starts, anchor's offset, first class
+        self.cores = new("cores", np.int64)
 
     def add(self, anchor: int, d1: int, d2: int, off: int, data: bytes) -> None:
         n = len(data) - self.span + 1
-        self.names.append((anchor, d1, d2))
-        self.place.append((self.data.size, n, off))
-        classes = range((off - n + 1) // self.step, off // self.step + 1)
-        for k in classes:
-            left = off - self.step * k
-            self.cores.append(hash((anchor, k, data[left : left + self.span - self.step + 1])))
-        self.counts.append(len(classes))
+        self.names.append(np.array([anchor, d1, d2]))
+        self.place.append(np.array([self.data.size, n, off, self.cores.size]))
+        lefts = range(off - self.step * ((off - n + 1) // self.step), off - self.step * (off // self.step) - 1, -self.step)
+        width = self.span - self.step + 1
+        self.cores.append(np.array([hash((anchor, (off - left) // self.step, data[max(0, left) : left + width])) for left in lefts], np.int64))
         self.data.append(np.frombuffer(data, np.uint8))
 
     def stretches(self) -> Iterator[tuple[int, int, int, bytes]]:
         """(segment, first start, starts, bytes) of neighbouring classes whose cores occur elsewhere."""
-        _, inverse, seen = np.unique(np.array(self.cores, np.int64), return_inverse=True, return_counts=True)
-        shared, at, raw = seen[inverse] > 1, 0, self.data.map()
-        for i, ((begin, n, off), classes) in enumerate(zip(self.place, self.counts)):
-            mine = shared[at : at + classes]
-            at += classes
+        shared, raw = _occurs_again(self.cores.map(), self.folder, "shared", self.memory), self.data.map()
+        place = self.place.map().reshape(-1, 4)
+        for i in range(len(place)):
+            begin, n, off, at = place[i].tolist()
+            lowest = (off - n + 1) // self.step
+            mine = shared[at : at + off // self.step + 1 - lowest]
             if not mine.any():
                 continue
-            lowest = (off - n + 1) // self.step
             for first, many in _runs(np.flatnonzero(mine)):  # larger classes start further left
                 lo = max(0, off - self.step * (lowest + first + many) + 1)
                 hi = min(n, off - self.step * (lowest + first) + 1)
                 yield i, lo, hi - lo, raw[begin + lo : begin + hi + self.span - 1].tobytes()
 
-    def repeated(self, memory: int) -> Iterator[tuple[int, list[tuple[int, int]]]]:
-        """(segment, runs of repeated starts)."""
-        owners: dict[bytes, list[tuple[int, int, int]]] = {}
+    def repeated(self) -> Iterator[tuple[tuple[int, int, int], list[tuple[int, int]]]]:
+        """((anchor, d1, d2), runs of repeated starts); a segment may come several times."""
+        spots, digests = (induced_sort.DiskArray(self.folder, name, np.int64) for name in ("spots", "digests"))
         for i, lo, n, data in self.stretches():
-            owners.setdefault(blake2b(data, digest_size=16).digest(), []).append((i, lo, n))
-        kinds = list(owners.values())
+            spots.append(np.array([i, lo, n]))
+            digests.append(np.frombuffer(blake2b(data, digest_size=8).digest(), np.int64))
+        spot, names = spots.map().reshape(-1, 3), self.names.map().reshape(-1, 3)
+        again = _occurs_again(digests.map(), self.folder, "again", self.memory)
+        leader = _first_of_equals(digests.map(), again, self.folder, self.memory, lambda k: self._bytes(*spot[k].tolist()))
 
         def distinct() -> Iterator[tuple[int, bytes]]:
-            raw = self.data.map()
-            for k, same in enumerate(kinds):
-                i, lo, n = same[0]
-                begin = self.place[i][0] + lo
-                yield k, raw[begin : begin + n + self.span - 1].tobytes()
-
-        runs: dict[int, list[tuple[int, int]]] = {}
-        for same in kinds:
-            if len(same) > 1:
-                for i, lo, n in same:
-                    runs.setdefault(i, []).append((lo, n))
-        for k, inside in repeated_starts(distinct(), self.folder, self.span, memory):
-            if len(kinds[k]) == 1:
-                i, lo, _ = kinds[k][0]
-                runs.setdefault(i, []).extend((lo + a, n) for a, n in _runs(inside))
-        yield from runs.items()
+            for k in range(len(spot)):
+                if leader[k] == k:
+                    yield k, self._bytes(*spot[k].tolist())
+
+        lone = np.zeros(0, bool) if not len(spot) else _alone(leader, self.folder, self.memory)
+        for k in range(len(spot)):
+            if not lone[k]:
+                i, lo, n = spot[k].tolist()
+                yield tuple(names[i].tolist()), [(lo, n)]
+        for k, inside in repeated_starts(distinct(), self.folder, self.span, self.memory):
+            if lone[k]:
+                i, lo, _ = spot[k].tolist()
+                yield tuple(names[i].tolist()), [(lo + a, n) for a, n in _runs(inside)]
+
+    def _bytes(self, i: int, lo: int, n: int) -> bytes:
+        begin = int(self.place.map()[4 * i]) + lo
+        return self.data.map()[begin : begin + n + self.span - 1].tobytes()
+
+
+def _parts(values: np.ndarray, memory: int) -> Iterator[np.ndarray]:
+    """Positions of the values in parts that hold all equal ones, each of about ``memory`` or fewer different values."""
+    parts = max(1, -(-len(values) // memory))
+    for p in range(parts):
+        yield np.concatenate([s.start + np.flatnonzero(_mix(np.asarray(values[s]).view(np.uint64)) % np.uint64(parts) == p) for s in induced_sort._pieces(len(values), memory)] or [np.zeros(0, np.int64)])
+
+
+def _occurs_again(values: np.ndarray, folder: str, name: str, memory: int) -> np.ndarray:
+    """Whether each value has an equal one elsewhere."""
+    out = induced_sort._new(folder, name, np.bool_, len(values))
+    for at in _parts(values, memory):
+        _, inverse, seen = np.unique(np.asarray(values[at]), return_inverse=True, return_counts=True)
+        out[at] = seen[inverse] > 1
+    return out
+
+
+def _first_of_equals(digests: np.ndarray, again: np.ndarray, folder: str, memory: int, bytes_of) -> np.ndarray:
+    """For each stretch the first one with equal bytes; digests only say whose bytes to compare."""
+    out = induced_sort._new(folder, "leader", np.int64, len(digests))
+    for s in induced_sort._pieces(len(digests), memory):
+        out[s] = np.arange(s.start, s.stop)
+    for at in _parts(digests, memory):
+        at = at[again[at]]
+        mine = np.asarray(digests[at])
+        order = np.argsort(mine, kind="stable")
+        for group in np.split(at[order], np.flatnonzero(np.diff(mine[order])) + 1) if len(at) else ():
+            kinds: list[tuple[int, bytes]] = []
+            for k in group.tolist():
+                data = bytes_of(k)
+                first = next((j for j, known in kinds if known == data), None)
+                if first is None:
+                    kinds.append((k, data))
+                else:
+                    out[k] = first
+    return out
+
+
+def _alone(leader: np.ndarray, folder: str, memory: int) -> np.ndarray:
+    """Whether a stretch is the only one with its bytes."""
+    return ~_occurs_again(leader, folder, "same", memory)
 
 
 def _sorted_shards(pieces: DataFrame, shards: int, span: int, memory: int) -> DataFrame:
@@ -229,13 +273,13 @@ def _sorted_shards(pieces: DataFrame, shards: int, span: int, memory: int) -> Da
         spill = os.environ.get("SPARK_LOCAL_DIRS", "").split(",")[0] or None
         folder = tempfile.mkdtemp(prefix="edgeloom-", dir=spill)
         try:
-            shard = _Shard(folder, span)
+            shard = _Shard(folder, span, memory)
             for batch in batches:
                 for row in zip(*(batch[c] for c in ("anchor", "d1", "d2", "off", "data"))):
                     shard.add(*row)
             rows = []
-            for i, runs in shard.repeated(memory) if shard.names else ():
-                rows.append((*shard.names[i], [{"at": a, "n": n} for a, n in runs]))
+            for name, runs in shard.repeated() if shard.names.size else ():
+                rows.append((*name, [{"at": a, "n": n} for a, n in runs]))
                 if len(rows) == 5000:
                     yield pd.DataFrame(rows, columns=["anchor", "d1", "d2", "runs"])
                     rows = []

@@ -58,3 +58,48 @@ def test_remove_repeats_keeps_columns(spark):
     out = suffix_dedup.remove_repeats(docs)
     assert out.columns == docs.columns and {tuple(r) for r in out.collect()} == {(1, "", 7), (2, "short", 8), (3, None, 9)}
     assert suffix_dedup.removal_report(docs.limit(0)).count() == 0
+
+
+def test_memory_does_not_grow_with_the_text(tmp_path):
+    """A text of 40 times ``memory`` symbols: what is held at once stays below one value per symbol."""
+    import tracemalloc
+
+    memory, n = 1 << 12, 160_000
+    rng = np.random.default_rng(5)
+    text = rng.integers(2, 30, n).astype(np.int16)
+    text[100_000:120_000] = text[10_000:30_000]
+    text[-1] = 0
+    tracemalloc.start()
+    positions, following = induced_sort.suffix_order(text, str(tmp_path), memory, True, 400)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 8 * n
+    raw = text.astype(">i2").tobytes()
+    order = np.array(positions)
+    assert (np.sort(order) == np.arange(n)).all()
+    for k in range(0, n - 1, 997):
+        a, b = raw[2 * order[k] : 2 * order[k] + 900], raw[2 * order[k + 1] : 2 * order[k + 1] + 900]
+        assert a <= b
+    assert (np.asarray(following) >= 400).sum() >= 19_000
+
+
+def test_planted_passages_go_and_clean_texts_stay(spark):
+    """Passages of 400 bytes and more, in documents that share nothing else."""
+    rng = np.random.default_rng(7)
+    letters = np.array(list("abcdefghijklmnopqrstuvwxyz "))
+    words = lambda n: "".join(rng.choice(letters, n))
+    passages = [words(400 + 30 * k) for k in range(20)]
+    rows = [(i, f"{words(700)} {passages[i % 20]} {words(500)}") for i in range(120)] + [(1000 + i, words(1500)) for i in range(120)]
+    rows += [(2000 + i, f"{words(700)} {passages[0][:399]}{i}{words(300)}") for i in range(3)]  # one byte short of what every other copy shares
+    out = {r.doc_id: r for r in suffix_dedup.removal_report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all(out[i].n_removed >= 400 + 30 * (i % 20) and out[i].n_spans == 1 for i in range(120))
+    assert all(out[i].n_removed == 0 for i in out if i >= 1000)
+
+
+def test_long_texts_across_stretch_borders():
+    """Anchors don't depend on where a long text is cut into stretches."""
+    rng = np.random.default_rng(9)
+    raw = rng.integers(97, 123, 70_000).astype(np.uint8)
+    whole, cut = suffix_dedup.anchors(raw, stretch=1 << 20), suffix_dedup.anchors(raw, stretch=10_000)
+    per_start = lambda s: (np.repeat(s[2], s[1]), np.repeat(s[3], s[1]))
+    assert all((a == b).all() for a, b in zip(per_start(whole), per_start(cut)))
