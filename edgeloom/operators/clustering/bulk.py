@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ...functions.geometry import dist2
+from ...functions.geometry import cell_of, dist2
 from ...storage import materialize, rounds
 from . import common, state
 
@@ -19,16 +19,25 @@ from . import common, state
 def elect_founders(points: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """Founders among points without a centre.  points: level, rho, key, x, y.  Returns level, key, x, y.
 
-    In key order a point founds a cluster unless an earlier founder lies within rho.
+    In key order a point founds a cluster unless an earlier founder lies within rho.  Cells of side rho / 2 hold only
+    points within rho of each other, so of a cell's open points only the earliest can found next: a round compares the
+    open points with at most one point per cell near them, not with each other.
     """
     open_ = materialize(points.select("level", "rho", "key", "x", "y"), "founders-open")
     founders = None
     for _ in rounds(max_rounds, "the election of founders"):
         if open_.isEmpty():
             break
-        around = common.candidates(open_, open_.select("level", F.col("key").alias("cluster_id"), F.col("x").alias("cx"), F.col("y").alias("cy")), ("key",))
-        first = around.groupBy("level", "key").agg(F.min("cluster_id").alias("first"))
-        new = materialize(open_.join(first.filter("first = key").select("level", "key"), ["level", "key"], "left_semi"), "founders-new")
+        half = F.col("rho") / 2
+        celled = open_.withColumn("gx", cell_of("x", half)).withColumn("gy", cell_of("y", half))
+        earliest = celled.groupBy("level", "gx", "gy").agg(F.min(F.struct("key", "x", "y", "rho")).alias("p"))
+        near = earliest.select("level", F.col("gx").alias("cx"), F.col("gy").alias("cy"), F.col("p.key").alias("key"), F.col("p.x").alias("px"), F.col("p.y").alias("py"), F.col("p.rho").alias("rho"))
+        reach = lambda c: F.explode(F.sequence(F.col(c) - 2, F.col(c) + 2))
+        near = near.withColumn("gx", reach("cx")).withColumn("gy", reach("cy"))
+        met = near.join(celled.select("level", "gx", "gy", F.col("key").alias("other"), "x", "y"), ["level", "gx", "gy"])
+        blocked = met.filter((F.col("other") < F.col("key")) & (dist2("px", "py", "x", "y") <= F.col("rho") * F.col("rho"))).select("level", "key").distinct()
+        new = earliest.select("level", "p.rho", "p.key", "p.x", "p.y").join(blocked, ["level", "key"], "left_anti").select("level", "rho", "key", "x", "y")
+        new = materialize(new, "founders-new")
         founders = new if founders is None else founders.unionByName(new)
         covered = common.candidates(open_, new.select("level", F.col("key").alias("cluster_id"), F.col("x").alias("cx"), F.col("y").alias("cy")), ("key",)).filter("cluster_id <= key").select("level", "key").distinct()
         open_ = materialize(open_.join(covered, ["level", "key"], "left_anti"), "founders-open")

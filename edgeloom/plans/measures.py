@@ -87,18 +87,20 @@ def ink(edges: DataFrame) -> DataFrame:
 
 
 def crossings(drawn: DataFrame, cell: float = 8.0) -> DataFrame:
-    """Proper crossings of straight super edges, per level: pairs are met through the cells that both boxes cover."""
+    """Proper crossings of straight super edges, per level: a pair is met in the first cell that both boxes cover."""
     span = lambda a, b: F.sequence(cell_of(F.least(a, b), cell), cell_of(F.greatest(a, b), cell))
-    keyed = drawn.select("level", "id", "x1", "y1", "x2", "y2").withColumn("gx", F.explode(span("x1", "x2"))).withColumn("gy", F.explode(span("y1", "y2")))
-    a = keyed.select("level", "gx", "gy", *[F.col(c).alias(f"a_{c}") for c in ("id", "x1", "y1", "x2", "y2")])
-    b = keyed.select("level", "gx", "gy", *[F.col(c).alias(f"b_{c}") for c in ("id", "x1", "y1", "x2", "y2")])
+    low = {"lx": cell_of(F.least("x1", "x2"), cell), "ly": cell_of(F.least("y1", "y2"), cell)}
+    keyed = drawn.select("level", "id", "x1", "y1", "x2", "y2").withColumns(low).withColumn("gx", F.explode(span("x1", "x2"))).withColumn("gy", F.explode(span("y1", "y2")))
+    a = keyed.select("level", "gx", "gy", *[F.col(c).alias(f"a_{c}") for c in ("id", "x1", "y1", "x2", "y2", "lx", "ly")])
+    b = keyed.select("level", "gx", "gy", *[F.col(c).alias(f"b_{c}") for c in ("id", "x1", "y1", "x2", "y2", "lx", "ly")])
 
     def side(px, py, qx, qy, rx, ry):
         return F.signum((F.col(qx) - F.col(px)) * (F.col(ry) - F.col(py)) - (F.col(qy) - F.col(py)) * (F.col(rx) - F.col(px)))
 
     a_sees = side("a_x1", "a_y1", "a_x2", "a_y2", "b_x1", "b_y1") * side("a_x1", "a_y1", "a_x2", "a_y2", "b_x2", "b_y2") < 0
     b_sees = side("b_x1", "b_y1", "b_x2", "b_y2", "a_x1", "a_y1") * side("b_x1", "b_y1", "b_x2", "b_y2", "a_x2", "a_y2") < 0
-    met = a.join(b, ["level", "gx", "gy"]).filter("a_id < b_id").filter(a_sees & b_sees).select("level", "a_id", "b_id").distinct()
+    once = (F.col("gx") == F.greatest("a_lx", "b_lx")) & (F.col("gy") == F.greatest("a_ly", "b_ly"))
+    met = a.join(b, ["level", "gx", "gy"]).filter("a_id < b_id").filter(once & a_sees & b_sees)
     return met.groupBy("level").agg(F.count(F.lit(1)).alias("crossings"))
 
 

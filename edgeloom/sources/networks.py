@@ -27,7 +27,9 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def trade_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Customer to supplier for each order line; text is the part's name."""
-    line, orders = table(spark, sf_dir, "lineitem"), table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
+    # dealt by order once: the numbering of repeated lines and the join with orders both keep that dealing
+    line = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice", "l_quantity").repartition("l_orderkey")
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate")
     customer = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey")
     supplier = table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey")
     part = table(spark, sf_dir, "part").select("p_partkey", "p_name", "p_brand", "p_type")
@@ -52,9 +54,17 @@ def event_points(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def event_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Each event to the previous event with the same ``k``."""
-    w = Window.partitionBy("k").orderBy("ts", "event_id")
-    before = event_points(spark, sf_dir).withColumn("prev", F.lag(F.struct("user_id", "x", "y")).over(w)).filter("prev is not null")
+    """Each event to the previous event with the same ``k``.
+
+    A ``k`` may hold any share of all events, so events are linked within days, and the first of a day to the last of the
+    days before, which is looked up among one row per ``k`` and day.
+    """
+    points = event_points(spark, sf_dir).filter("k is not null").withColumn("day", F.to_date("ts"))
+    who = F.struct("user_id", "x", "y")
+    linked = points.withColumn("prev", F.lag(who).over(Window.partitionBy("k", "day").orderBy("ts", "event_id")))
+    last = points.groupBy("k", "day").agg(F.max_by(who, F.struct("ts", "event_id")).alias("last"))
+    carried = last.withColumn("carried", F.lag("last").over(Window.partitionBy("k").orderBy("day"))).select("k", "day", "carried")
+    before = linked.join(carried, ["k", "day"]).withColumn("prev", F.coalesce("prev", "carried")).filter("prev is not null")
     return before.select(F.col("event_id").alias("edge_id"), F.col("user_id").alias("from_id"), F.col("prev.user_id").alias("to_id"), F.col("x").alias("x1"), F.col("y").alias("y1"), F.col("prev.x").alias("x2"), F.col("prev.y").alias("y2"), F.col("ts").alias("t"), F.col("event_type").alias("text"))
 
 
@@ -72,14 +82,23 @@ def reply_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return before.select("edge_id", F.col("entity").alias("from_id"), F.col("prev.entity").alias("to_id"), F.col("x").alias("x1"), F.col("y").alias("y1"), F.col("prev.x").alias("x2"), F.col("prev.y").alias("y2"), t.alias("t"), "text")
 
 
-def neighbour_edges(spark: SparkSession, sf_dir: str, k: int = 3) -> DataFrame:
-    """Each vector to its k most similar others.  Exact neighbours need every pair; the table stays small by construction."""
+def neighbour_edges(spark: SparkSession, sf_dir: str, k: int = 3, block_rows: int = 50_000) -> DataFrame:
+    """Each vector to its k most similar others.
+
+    Exact neighbours need every pair.  The other side is sent in blocks of about ``block_rows`` vectors, and each block
+    gives at most k candidates a vector.
+    """
     v = table(spark, sf_dir, "embeddings").select("vec_id", "label", F.transform("embedding", lambda e: e.cast("double")).alias("e"))
     dot = F.round(F.aggregate(F.zip_with("e", "f", lambda a, b: a * b), F.lit(0.0), lambda s, z: s + z), 9)
     other = v.select(F.col("vec_id").alias("other"), F.col("e").alias("f"))
-    pairs = v.join(F.broadcast(other), F.col("vec_id") != F.col("other")).withColumn("sim", dot)
     w = Window.partitionBy("vec_id").orderBy(F.desc("sim"), "other")
-    top = pairs.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
+    blocks, best = max(1, -(-v.count() // block_rows)), None
+    for b in range(blocks):
+        some = other if blocks == 1 else other.filter(F.pmod(F.xxhash64("other"), F.lit(blocks)) == b)
+        pairs = v.join(F.broadcast(some), F.col("vec_id") != F.col("other")).withColumn("sim", dot)
+        found = pairs.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
+        best = found if best is None else best.unionByName(found)
+    top = best if blocks == 1 else best.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
     t = F.expr("timestampadd(MINUTE, CAST(vec_id AS INT), TIMESTAMP_NTZ'2024-01-01 00:00:00')")
     return top.select((F.col("vec_id") * 4 + F.col("rank")).cast("long").alias("edge_id"), F.col("vec_id").alias("from_id"), F.col("other").alias("to_id"), (F.col("e")[0] * 64).alias("x1"), (F.col("e")[1] * 64).alias("y1"), (F.col("f")[0] * 64).alias("x2"), (F.col("f")[1] * 64).alias("y2"), t.alias("t"), F.col("label").cast("string").alias("text"), "sim")
 
