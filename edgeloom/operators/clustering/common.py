@@ -14,8 +14,13 @@ SIDES = {"L": 0, "R": 1, "M": 2}
 
 
 def levels_table(spark: SparkSession, levels: dict[int, float]) -> DataFrame:
-    """level, rho: a handful of rows made on the driver."""
-    return spark.createDataFrame([(int(k), float(v)) for k, v in levels.items()], "level int, rho double")
+    """level, rho: a handful of constant rows, known to the optimizer."""
+    return spark.range(1).select(level_rows(levels))
+
+
+def level_rows(levels: dict[int, float]) -> F.Column:
+    """Generates level, rho: each row once per level, without a join."""
+    return F.inline(F.array(*[F.struct(F.lit(int(k)).alias("level"), F.lit(float(v)).alias("rho")) for k, v in levels.items()]))
 
 
 def planar_levels(first: int = 3, last: int = 7) -> dict[int, float]:

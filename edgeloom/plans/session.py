@@ -174,8 +174,8 @@ class ProgressiveSession:
         rules = self.config.rules()
         order = ["edge_id"] if rules.freeze or "t" not in batch.columns else ["t", "edge_id"]
         # a row without an edge brings every level's radius, also where the batch is empty
-        rows = batch.select("edge_id", "x1", "y1", "x2", "y2", *[c for c in order if c != "edge_id"])
-        rows = rows.crossJoin(F.broadcast(self.levels)).unionByName(self.levels, allowMissingColumns=True)
+        rows = batch.select("edge_id", "x1", "y1", "x2", "y2", *[c for c in order if c != "edge_id"], common.level_rows(self.config.levels))
+        rows = rows.unionByName(self.levels, allowMissingColumns=True)
         last = self.batch_no
         before = self._state(self.commits[last]).filter(F.col("kind").isin(*level_step.CARRIED)) if last else self.spark.createDataFrame([], level_step.STATE)
 
