@@ -145,8 +145,8 @@ def _permutations(k: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
     return rng.integers(0, 1 << 64, k, np.uint64) | np.uint64(1), rng.integers(0, 1 << 64, k, np.uint64)
 
 
-def signatures(docs: DataFrame, n: int = WORDS, bands: int = 29, rows: int = 5) -> DataFrame:
-    """doc_id, text_key (digest of the text), set_key (digest of the set, null if empty), size, bands (one key each)."""
+def signatures(docs: DataFrame, n: int = WORDS, bands: int = 29, rows: int = 5, keyed: bool = True) -> DataFrame:
+    """doc_id, text_key (digest of the text, null unless ``keyed``), set_key (digest of the set, null if empty), size, bands (one key each)."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -156,15 +156,16 @@ def signatures(docs: DataFrame, n: int = WORDS, bands: int = 29, rows: int = 5)
                 out.append((_set_key(grams), len(grams), signature(grams, bands, rows) if len(grams) else None))
             yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "text_key": batch["text_key"], "set_key": [x[0] for x in out], "size": [x[1] for x in out], "bands": [x[2] for x in out]})
 
-    return docs.select("doc_id", text_key().alias("text_key"), "text").mapInPandas(run, "doc_id long, text_key string, set_key string, size long, bands array<long>")
+    key = text_key() if keyed else F.lit(None).cast("binary")
+    return docs.select("doc_id", key.alias("text_key"), "text").mapInPandas(run, "doc_id long, text_key binary, set_key binary, size long, bands array<long>")
 
 
 def text_key() -> Column:
-    return F.sha2(F.col("text").cast("binary"), 256)
+    return F.unhex(F.sha2(F.col("text").cast("binary"), 256))
 
 
-def _set_key(grams: np.ndarray) -> str | None:
-    return blake2b(grams.tobytes(), digest_size=16).hexdigest() if len(grams) else None
+def _set_key(grams: np.ndarray) -> bytes | None:
+    return blake2b(grams.tobytes(), digest_size=16).digest() if len(grams) else None
 
 
 def gram_sets(docs: DataFrame, n: int = WORDS) -> DataFrame:
@@ -177,7 +178,7 @@ def gram_sets(docs: DataFrame, n: int = WORDS) -> DataFrame:
                 grams = [shingle_set(t, n) for t in part["text"]]
                 yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64"), "set_key": [_set_key(g) for g in grams], "grams": [g.view(np.int64) for g in grams]})
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, set_key string, grams array<long>")
+    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, set_key binary, grams array<long>")
 
 
 def _block_pair(rows: pd.DataFrame, threshold: float) -> pd.DataFrame:
@@ -223,7 +224,7 @@ def _cells(sets: pd.Series, vocabulary: np.ndarray) -> tuple[np.ndarray, np.ndar
     return owner[known][order], at[known][order]
 
 
-def _products(left: pd.Series, right: pd.Series, vocabulary: np.ndarray, width: int = 1 << 14) -> np.ndarray:
+def _products(left: pd.Series, right: pd.Series, vocabulary: np.ndarray, width: int = 1 << 12) -> np.ndarray:
     """Sizes of all intersections, as matrix products over stretches of the left block's vocabulary."""
     (ra, ca), (rb, cb) = _cells(left, vocabulary), _cells(right, vocabulary)
     out = np.zeros((len(left), len(right)))
@@ -238,14 +239,14 @@ def _products(left: pd.Series, right: pd.Series, vocabulary: np.ndarray, width:
 
 def near_duplicates(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 256) -> DataFrame:
     """One row per document: doc_id, class_id (smallest id of its component of links), n_links (documents linked to it)."""
-    out = _classified(docs, n, threshold, recall, most_hashes, small, block)
+    out = _classified(docs, n, threshold, recall, most_hashes, small, block, keyed=False)
     return out.select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.when(F.col("doc_id").isNull(), 0).otherwise(F.coalesce("n_links", F.lit(0))).cast("long").alias("n_links"))
 
 
-def _classified(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 256) -> DataFrame:
+def _classified(docs: DataFrame, n: int = WORDS, threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160, small: int = 12, block: int = 256, keyed: bool = True) -> DataFrame:
     """One row per document: doc_id, text_key, root (its component, null without set or id), class_id, n_links."""
     bands, rows = choose_bands(threshold, recall, most_hashes)
-    signed = materialize(signatures(docs, n, bands, rows), "join-signatures")
+    signed = materialize(signatures(docs, n, bands, rows, keyed), "join-signatures")
     texts = signed.filter("set_key is not null and doc_id is not null").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.min("size").alias("size"))
     # ids may be shared by different texts, so classes are numbered; the numbers are written once
     texts = texts.select("set_key", F.col("rep").alias("least_id"), "copies", "size", F.monotonically_increasing_id().alias("rep"))
