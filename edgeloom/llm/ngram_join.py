@@ -48,6 +48,9 @@ UNSPACED = (
 #: In texts without a match every byte beyond ASCII belongs to a word, so the byte table is exact.
 _BY_CODE_POINT = re.compile("[^\\x00-\\x7f\\w]|[" + "".join(f"{chr(a)}-{chr(b)}" for a, b in UNSPACED) + "]")
 
+#: Characters that separate words under both rules: ASCII without letters and digits, and CJK stops and spaces.
+_SEPARATOR = re.compile("[\\x00-/:-@\\[-`{-\\x7f\\u3000-\\u3002\\uff0c\\uff0e]")
+
 
 def choose_bands(threshold: float = SIMILARITY, recall: float = 0.99999, most_hashes: int = 160) -> tuple[int, int]:
     """(bands, rows): the most rows per band whose bands reach ``recall`` at ``threshold`` within ``most_hashes``."""
@@ -109,17 +112,31 @@ def _words_by_byte(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return edge[::2], edge[1::2]
 
 
-def shingle_set(text: str | None, n: int = WORDS) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the text's word n-grams."""
-    lower = text.lower() if isinstance(text, str) else ""
+def _stretches(text: str, size: int) -> Iterator[str]:
+    """The text in pieces of ``size`` characters and what follows up to the next separator, so no word is cut."""
+    at = 0
+    while at < len(text):
+        cut = _SEPARATOR.search(text, at + size)
+        end = cut.end() if cut else len(text)
+        yield text[at:end]
+        at = end
+
+
+def _word_hashes(lower: str) -> np.ndarray:
     raw = np.frombuffer(lower.encode(), np.uint8)
     starts, ends = _words_by_byte(raw) if lower.isascii() or not _BY_CODE_POINT.search(lower) else _words_by_code_point(lower)
-    if not len(starts):
-        return np.zeros(0, np.uint64)
     up, down = _powers(1 << max(12, int(len(raw)).bit_length()))
     sums = np.zeros(len(raw) + 1, np.uint64)
     np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * up[: len(raw)], out=sums[1:])
-    words = _mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+    return _mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+
+
+def shingle_set(text: str | None, n: int = WORDS, stretch: int = 1 << 16) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the text's word n-grams; ``stretch`` bounds memory, not the result."""
+    parts = [_word_hashes(part) for part in _stretches(text.lower(), stretch)] if isinstance(text, str) else []
+    words = np.concatenate(parts) if parts else np.zeros(0, np.uint64)
+    if not len(words):
+        return words
     k = min(n, len(words))
     grams = np.full(len(words) - k + 1, np.uint64(k))
     for i in range(k):

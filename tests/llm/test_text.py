@@ -92,3 +92,10 @@ def test_components(spark):
     edges = [(i, i + 1) for i in range(30)] + [(100, 101), (102, 101), (7, 7)]
     out = {r.node: r.root for r in connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert out == {i: 0 for i in range(31)} | {100: 100, 101: 100, 102: 100}
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.text("ab Z1_-́é中。、，　กั—²½σΣ\n", max_size=40), st.integers(1, 9))
+def test_sets_do_not_depend_on_the_stretch(text, stretch):
+    whole, cut = ngram_join.shingle_set(text, stretch=1 << 20), ngram_join.shingle_set(text, stretch=stretch)
+    assert whole.tolist() == cut.tolist()
