@@ -1,6 +1,8 @@
 """What the optimizer takes for small is small: sizes of scratch tables, and sides of joins that are repeated."""
 
+from edgeloom import storage
 from edgeloom.operators.clustering import bulk, common
+from edgeloom.plans import queries
 from edgeloom.storage import materialize
 
 
@@ -33,3 +35,18 @@ def test_cell_pairs_find_what_all_pairs_find(spark):
     key = lambda df: sorted((r.edge_id, r.c_l, r.c_r) for r in df.collect())
     found = key(bulk.match_cell_pairs(edges, links, clusters, common.levels_table(spark, {5: 2.0})))
     assert found and found == key(bulk.match_all_pairs(cands, links))
+
+
+def test_scratch_tables_let_the_driver_collect_its_garbage(spark):
+    """A loop of small jobs fills the driver's heap whatever the input; every few scratch tables it is emptied."""
+    beans = lambda: spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    full = lambda: sum(b.getCollectionCount() for b in beans() if "Old" in b.getName() or "MarkSweep" in b.getName())
+    before = full()
+    for k in range(storage.COLLECT_EVERY):
+        materialize(spark.range(3), f"garbage-{k}")
+    assert full() > before
+
+
+def test_snapshot_state_is_not_clustered_anew_by_its_readers(spark):
+    files = queries.edge_aware_snapshot_round(spark, "/root/testdata/sf0.001").inputFiles()
+    assert any("/snapshot-" in f for f in files) and not any("/halves-" in f for f in files)
