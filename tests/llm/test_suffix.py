@@ -103,3 +103,26 @@ def test_long_texts_across_stretch_borders():
     whole, cut = suffix_dedup.anchors(raw, stretch=1 << 20), suffix_dedup.anchors(raw, stretch=10_000)
     per_start = lambda s: (np.repeat(s[2], s[1]), np.repeat(s[3], s[1]))
     assert all((a == b).all() for a, b in zip(per_start(whole), per_start(cut)))
+
+
+def test_work_arrays_don_t_grow_with_what_may_be_held(tmp_path, monkeypatch):
+    """Naming, inducing and comparing go in pieces of a fixed size, though ``memory`` would hold the whole text."""
+    monkeypatch.setattr(induced_sort, "NAMED", 500)
+    monkeypatch.setattr(induced_sort, "FEED", 256)
+    sizes = {"named": 0, "fed": 0, "compared": 0}
+
+    def spy(name, f, at):
+        def run(*args):
+            sizes[name] = max(sizes[name], len(args[at]))
+            return f(*args)
+
+        return run
+
+    monkeypatch.setattr(induced_sort, "_substring_names", spy("named", induced_sort._substring_names, 1))
+    monkeypatch.setattr(induced_sort, "common_prefix", spy("compared", induced_sort.common_prefix, 1))
+    monkeypatch.setattr(induced_sort._Inducer, "feed", spy("fed", induced_sort._Inducer.feed, 1))
+    text = np.append(np.random.default_rng(3).integers(1, 6, 6000), 0)
+    positions, _ = induced_sort.suffix_order(text, str(tmp_path), 1 << 21)
+    data = text.tolist()
+    assert list(positions) == sorted(range(len(data)), key=lambda i: data[i:])
+    assert sizes["named"] <= 500 and sizes["fed"] <= 256 and sizes["compared"] <= 64
