@@ -126,3 +126,25 @@ def test_work_arrays_don_t_grow_with_what_may_be_held(tmp_path, monkeypatch):
     data = text.tolist()
     assert list(positions) == sorted(range(len(data)), key=lambda i: data[i:])
     assert sizes["named"] <= 500 and sizes["fed"] <= 256 and sizes["compared"] <= 64
+
+
+def test_a_substring_that_begins_another_and_fills_its_keys(tmp_path):
+    """Names of substrings: 9 symbols fill a key here, and a longer substring begins with the same 9."""
+    short, long = [3, 4, 5, 6, 7, 6, 5, 4, 4, 9, 2], [3, 4, 5, 6, 7, 6, 5, 4, 4, 3, 1, 8, 2]
+    text = [120, *short, *long, *short, 0]
+    positions, following = induced_sort.suffix_order(np.array(text), str(tmp_path))
+    order = sorted(range(len(text)), key=lambda i: text[i:])
+    assert list(positions) == order
+    starts, ends = np.array([0, 11]), np.array([8, 21])
+    names = induced_sort._substring_names(np.array([*short, *long, 120]), starts, ends)
+    assert names[0] > names[1]  # a proper prefix ranks behind
+
+
+def test_a_passage_of_just_the_span_at_the_end_of_a_text(spark):
+    """Its suffix stands between one with the passage and one without its last byte, told apart by the end of a substring."""
+    rng = np.random.default_rng(3)
+    words = lambda n: "".join(rng.choice(list("etaoinshrdlu "), n))
+    passage = words(389) + "z" + "abcdefdcb" + "a"
+    texts = [words(500) + "1" + passage, words(700) + "2" + passage + "m" + words(300), words(600) + "3" + passage[:-1] + "q" + words(200)]
+    got = suffix_dedup.removal_report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").collect()
+    assert [tuple(r)[1:] for r in got] == brute(texts, 400) and [r.n_removed for r in got] == [400, 400, 0]
